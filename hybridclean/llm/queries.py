@@ -2,11 +2,14 @@
 
 from __future__ import annotations
 
+from .personal_data import OP8_SQL, op8_personal_data
 from .url_rules import OP9_SQL, op9_url_rules
 
 QUERIES = {
+    "op8_personal_data": op8_personal_data,
     "op9_url_rules": op9_url_rules,
 }
 ORACLE_SQL = {
+    "op8_personal_data": OP8_SQL,
     "op9_url_rules": OP9_SQL,
 }
