@@ -2,10 +2,12 @@
 
 from __future__ import annotations
 
+from .byte_bpe import op6_byte_bpe
 from .personal_data import OP8_SQL, op8_personal_data
 from .url_rules import OP9_SQL, op9_url_rules
 
 QUERIES = {
+    "op6_byte_bpe": op6_byte_bpe,
     "op8_personal_data": op8_personal_data,
     "op9_url_rules": op9_url_rules,
 }
