@@ -205,7 +205,7 @@ def encode_text(data: bytes, first: np.ndarray, last: np.ndarray, m: Merger) ->
     return out
 
 
-def _mapped(path: str, digests: bool, text: str, keep: list[str], schema: pa.Schema):
+def _mapped(path: str, digests: bool, text: str, keep: list[str], fields: list):
     def run(batches):
         m = merger(path)
         for batch in batches:
@@ -218,8 +218,8 @@ def _mapped(path: str, digests: bool, text: str, keep: list[str], schema: pa.Sch
                     else:
                         sizes = [len(m.bytes_of[i]) for i in ids]
                         rows.append((ids, np.concatenate([[0], np.cumsum(sizes)]).astype(np.int64).tolist()[: len(ids)]))
-                cols = [part.column(c) for c in keep] + [pa.array(list(c), schema.field(len(keep) + i).type) for i, c in enumerate(zip(*rows, strict=True))]
-                yield pa.RecordBatch.from_arrays(cols, schema=schema)
+                cols = [part.column(c) for c in keep] + [pa.array(list(c), f[1]) for c, f in zip(zip(*rows, strict=True), fields, strict=True)]
+                yield pa.RecordBatch.from_arrays(cols, names=[*keep, *(f[0] for f in fields)])
 
     return run
 
@@ -235,15 +235,13 @@ def round_trip(docs: DataFrame, path: str, text: str = "text") -> DataFrame:
 
 
 def _with(docs, path, text, digests, fields, ddl):
-    from pyspark.sql.pandas.types import to_arrow_schema
     from pyspark.sql.types import StructType, _parse_datatype_string
 
     new = [f[0] for f in fields]
     keep = [c for c in docs.columns if c != text and c not in new]
     read = docs.select(*keep, text)
     kept = StructType([read.schema[c] for c in keep])
-    schema = pa.schema([*to_arrow_schema(kept, timezone="UTC"), *(pa.field(n, t) for n, t in fields)])
-    return read.mapInArrow(_mapped(path, digests, text, keep, schema), StructType(kept.fields + _parse_datatype_string(ddl).fields))
+    return read.mapInArrow(_mapped(path, digests, text, keep, fields), StructType(kept.fields + _parse_datatype_string(ddl).fields))
 
 
 def op6_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
