@@ -5,15 +5,20 @@ from __future__ import annotations
 from .byte_bpe import op6_byte_bpe
 from .packing import op10_best_fit_packing
 from .personal_data import OP8_SQL, op8_personal_data
+from .repetition import OP2_SQL, op2_repetition
+from .simhash import op5_simhash
 from .url_rules import OP9_SQL, op9_url_rules
 
 QUERIES = {
+    "op2_repetition": op2_repetition,
+    "op5_simhash": op5_simhash,
     "op10_best_fit_packing": op10_best_fit_packing,
     "op6_byte_bpe": op6_byte_bpe,
     "op8_personal_data": op8_personal_data,
     "op9_url_rules": op9_url_rules,
 }
 ORACLE_SQL = {
+    "op2_repetition": OP2_SQL,
     "op8_personal_data": OP8_SQL,
     "op9_url_rules": OP9_SQL,
 }
