@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from .byte_bpe import op6_byte_bpe
 from .language_id import op1_language_id
+from .line_dedup import op7_line_dedup
 from .metric_search import OP3_SQL, op3_metric_search
 from .packing import op10_best_fit_packing
 from .personal_data import OP8_SQL, op8_personal_data
@@ -13,6 +14,7 @@ from .simhash import op5_simhash
 from .url_rules import OP9_SQL, op9_url_rules
 
 QUERIES = {
+    "op7_line_dedup": op7_line_dedup,
     "op3_metric_search": op3_metric_search,
     "op1_language_id": op1_language_id,
     "op4_quality": op4_quality,
