@@ -5,9 +5,10 @@ their number of shingles, for texts that differ more in it cannot be similar eno
 neighbouring ones are compared by exclusive-or and bit counts, tile pairs whose population counts differ beyond the
 radius being skipped. Pairs within the radius are weighed by a small MinHash sketch, and a tile pair returns a
 heaviest spanning forest of them, which holds the heaviest spanning forest of the whole: cut at a
-similarity, it has the same components as all pairs would. Its edges are then verified on the whole texts.
+similarity, it has the same components as all pairs would. As the weights are estimates, the `HEAVIEST` edges of each
+text go with it. All these edges are then verified on the whole texts.
 
-The radius is wide (pairs at the similarity asked for lie within it but for a few in a thousand).
+The radius is wide (a pair at a similarity of 0.8 differs in 10 bits on average, with a deviation of 3).
 
 Defined results: texts without words (null, empty) are copies of one another; equal texts and repeated rows are
 copies; rows with a null id get a group but never name one; an empty table gives an empty one.
@@ -26,9 +27,9 @@ from ..session import cut_lineage, dealt
 from .batches import chunks
 from .simhash import SEED, fingerprint, shingles_of, words_of
 
-WORDS, SIMILAR, RADIUS = 5, 0.8, 16
-TILE, STRIPE, SKETCH, SLACK = 8192, 256, 64, 0.15
-RECORD = np.dtype([("node", "<i8"), ("fp", "<i8"), ("size", "<i8"), ("sketch", "<u2", (SKETCH,))])
+WORDS, SIMILAR, RADIUS = 5, 0.8, 20
+TILE, STRIPE, SKETCH, SLACK, HEAVIEST = 8192, 256, 64, 0.15, 4
+RECORD = np.dtype([("node", "<i8"), ("fp", "<u8"), ("size", "<i8"), ("sketch", "<u2", (SKETCH,))])
 _RNG = np.random.default_rng(17)
 MULTIPLY = _RNG.integers(1, 1 << 63, SKETCH, dtype=np.uint64) | np.uint64(1)
 ADD = _RNG.integers(1, 1 << 63, SKETCH, dtype=np.uint64)
@@ -84,8 +85,8 @@ def _pack(batches):
     for b in batches:
         kinds = b.column("kind").to_numpy()
         rows = np.empty(len(b), RECORD)
-        for c in ("node", "fp", "size"):
-            rows[c] = b.column(c).to_numpy()
+        rows["node"], rows["size"] = b.column("node").to_numpy(), b.column("size").to_numpy()
+        rows["fp"] = b.column("fp").to_numpy().view(np.uint64)
         if len(b):
             rows["sketch"] = np.frombuffer(b"".join(b.column("sketch").to_pylist()), "<u2").reshape(-1, SKETCH)
         at = 0
@@ -135,6 +136,18 @@ def heaviest_forest(i: np.ndarray, j: np.ndarray, w: np.ndarray, n: int) -> np.n
         label = low[label]
 
 
+def worth_verifying(i: np.ndarray, j: np.ndarray, w: np.ndarray, n: int) -> np.ndarray:
+    """Places of a heaviest spanning forest's edges and of the heaviest few of each node."""
+    if not len(i):
+        return np.zeros(0, np.int64)
+    node, place = np.concatenate([i, j]), np.tile(np.arange(len(i)), 2)
+    order = np.lexsort((place, -w[place], node))
+    node, place = node[order], place[order]
+    starts = np.flatnonzero(np.concatenate([[True], node[1:] != node[:-1]]))
+    rank = np.arange(len(node)) - np.repeat(starts, np.diff(np.append(starts, len(node))))
+    return np.unique(np.concatenate([place[rank < HEAVIEST], heaviest_forest(i, j, w, n)]))
+
+
 def _compare(similar: float, radius: int):
     def pair(x: np.ndarray, y: np.ndarray, same: bool):
         n = len(x)
@@ -153,10 +166,10 @@ def _compare(similar: float, radius: int):
                 alike = (own["sketch"][pa_] == y["sketch"][pb]).mean(1, dtype=np.float32)
                 ok = alike >= similar - SLACK
                 i, j, w = np.concatenate([i, pa_[ok] + at]), np.concatenate([j, pb[ok] + n * (not same)]), np.concatenate([w, alike[ok]])
-                if len(i) > 4 * TILE:
-                    keep = heaviest_forest(i, j, w, n + len(y) * (not same))
+                if len(i) > 1 << 22:
+                    keep = worth_verifying(i, j, w, n + len(y) * (not same))
                     i, j, w = i[keep], j[keep], w[keep]
-        keep = heaviest_forest(i, j, w, n + len(y) * (not same)) if len(i) else np.zeros(0, np.int64)
+        keep = worth_verifying(i, j, w, n + len(y) * (not same))
         names = x["node"] if same else np.concatenate([x["node"], y["node"]])
         return names[i[keep]].tolist(), names[j[keep]].tolist()
 

@@ -115,8 +115,9 @@ def _pack(batches):
 def forest(a: np.ndarray, b: np.ndarray, radius: int, same: bool) -> list[tuple[int, int]]:
     """Links (fingerprint, least fingerprint of its group) among two chunks, two fingerprints linking at the radius."""
     left, right = [], []
+    ua, ub = a.view(np.uint64), b.view(np.uint64)  # of signed numbers numpy counts the bits of the absolute value
     for at in range(0, len(a), STRIPE):
-        near = np.bitwise_count(a[at : at + STRIPE, None] ^ b[None, :]) <= radius
+        near = np.bitwise_count(ua[at : at + STRIPE, None] ^ ub[None, :]) <= radius
         i, j = np.nonzero(near)
         i += at
         if same:
