@@ -171,10 +171,12 @@ def valuations(db: Database, rule: HybridRule, check: bool = True) -> DataFrame:
         for p in list(pending):
             if isinstance(p, PathMatch | PathValue) and {p.var, p.vertex} <= bound:
                 name = f"{p.var}__val_{p.attr}"
-                df = df.join(walk(db, p.vertex, p.path, name), f"{p.vertex}__vid")
+                ends = walk(db, p.vertex, p.path, name)
                 if isinstance(p, PathValue):
-                    df = df.where(col(p.var, p.attr) == F.col(name))
-                df = df.drop(name)
+                    ends = ends.withColumnsRenamed({name: f"{p.var}__{p.attr}"})
+                    df = df.join(ends, [f"{p.vertex}__vid", f"{p.var}__{p.attr}"], "left_semi")
+                else:
+                    df = df.join(ends, f"{p.vertex}__vid", "left_semi")
                 pending.remove(p)
             elif isinstance(p, Corr) and p.var in bound:
                 s = db.strengths[p.attr].select(F.col("tid").alias(f"{p.var}__tid"), F.col("value").alias("__v"), F.col("strength").alias("__s")).where(F.col("__s") >= p.threshold)
