@@ -15,8 +15,10 @@ own; texts of any length are cut into whole pieces; an empty table gives an empt
 from __future__ import annotations
 
 import bisect
+import unicodedata
 import zlib
 from collections import Counter, defaultdict
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -29,39 +31,60 @@ from .batches import chunks
 CAPACITY, END_ID, SALT = 4096, 1, 64
 #: (share of the capacity above which a length counts as large, groups): each is planned, the fewest sequences win.
 GROUPINGS = ((1 / 2, 24), (1 / 4, 24), (1 / 4, 48), (1 / 8, 48))
-CACHE_LIMIT = 700_000
+CACHE_LIMIT = 800_000
 #: Fixed value: separators that Python's split takes for white space and the vocabulary's normaliser does not.
 CONTROLS = "\x1c\x1d\x1e\x1f"
+#: Fixed value: the vocabulary's split pattern.
+PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
+#: The characters that stand for bytes in the vocabulary: visible ones for themselves, others from 256 on.
+VISIBLE = [*range(33, 127), *range(161, 173), *range(174, 256)]
+BYTE_CHARS = [chr(b if b in VISIBLE else 256 + sum(c not in VISIBLE for c in range(b))) for b in range(256)]
 _LOADED: dict = {}
 
 
+class Kept(dict):
+    """Values computed when first asked for; emptied at CACHE_LIMIT entries, long keys are not kept."""
+
+    def __init__(self, make):
+        super().__init__()
+        self.make = make
+
+    def __missing__(self, key: str) -> tuple[int, ...]:
+        found = self.make(key)
+        if len(key) <= 64:
+            if len(self) >= CACHE_LIMIT:
+                self.clear()
+            self[key] = found
+        return found
+
+
 class WordTokenizer:
     """Ids of a text, word by word: white space always parts tokens in this vocabulary, so each
-    white-space-free stretch has ids of its own, kept once computed."""
+    white-space-free stretch has ids of its own, kept once computed, and so have the pieces its pattern cuts it into."""
 
     def __init__(self, path: str):
+        import regex
         from tokenizers import Tokenizer
 
         self.whole = Tokenizer.from_file(path)
         self.whole.encode_special_tokens = True
-        self.cache: dict[str, list[int]] = {}
-
-    def word(self, word: str) -> list[int]:
-        found = self.whole.encode(word, add_special_tokens=False).ids
-        if len(word) <= 64:
-            if len(self.cache) >= CACHE_LIMIT:
-                self.cache.clear()
-            self.cache[word] = found
-        return found
+        self.model = self.whole.model
+        self.pattern = regex.compile(PATTERN)
+        self.pieces, self.words = Kept(self.piece), Kept(self.word)
+
+    def piece(self, piece: str) -> tuple[int, ...]:
+        return tuple([t.id for t in self.model.tokenize("".join([BYTE_CHARS[b] for b in piece.encode()]))])
+
+    def word(self, word: str) -> tuple[int, ...]:
+        plain = word if word.isascii() else unicodedata.normalize("NFC", word)
+        if "\u03a3" in plain:  # its lower case depends on its place in Python only
+            return tuple(self.whole.encode(word, add_special_tokens=False).ids)
+        return tuple(chain.from_iterable(map(self.pieces.__getitem__, self.pattern.findall(plain.lower()))))
 
     def ids(self, text: str) -> list[int]:
-        if not text.isascii() and any(c in text for c in ("\u0085",)) or any(c in text for c in CONTROLS):
+        if not text.isascii() and "\u0085" in text or any(c in text for c in CONTROLS):
             return self.whole.encode(text, add_special_tokens=False).ids
-        get, out = self.cache.get, []
-        for w in text.split():
-            found = get(w)
-            out += self.word(w) if found is None else found
-        return out
+        return list(chain.from_iterable(map(self.words.__getitem__, text.split())))
 
 
 def word_tokenizer(path: str) -> WordTokenizer:
@@ -82,7 +105,9 @@ def _pieces(path: str, capacity: int, with_ids: bool):
             for part, texts in chunks(batch, "text"):
                 rows = []
                 for doc, text in zip(part.column("doc_id").to_pylist(), texts, strict=True):
-                    ids = np.array([*t.ids(text), END_ID], "<u4")
+                    own = t.ids(text)
+                    own.append(END_ID)
+                    ids = np.array(own, "<u4")
                     for k, at in enumerate(range(0, len(ids), capacity)):
                         own = ids[at : at + capacity]
                         rows.append((doc, k, at, len(own), zlib.crc32(own.tobytes()), *([own.astype(np.int32).tolist()] if with_ids else [])))
