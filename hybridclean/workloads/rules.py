@@ -103,7 +103,7 @@ register_rule("rule_her_key", "r: store_v(t) & vertex(x) & match(t, x) -> t.kind
 register_rule(
     "rule_path_match",
     "r: store_v(t) & vertex(x) & match(t, x) & encodes(t.area_code, x.LOCATED_IN/HAS_CODE) -> t.area_code = 15",
-    "select distinct t.tid as t_tid, v.vlabel as l from store_v t join her_key h on t.tid = h.tid join kg_edge e on e.src = h.vid and e.elabel = 'LOCATED_IN' join kg_edge f on f.src = e.dst and f.elabel = 'HAS_CODE' join kg_vertex v on v.vid = f.dst where not coalesce(t.area_code = 15, false)".replace("select distinct t.tid as t_tid, v.vlabel as l", "select t_tid from (select distinct t.tid as t_tid, v.vlabel as l") + ") z",
+    "select distinct t.tid as t_tid, v.vlabel as l from store_v t join her_key h on t.tid = h.tid join kg_edge e on e.src = h.vid and e.elabel = 'LOCATED_IN' join kg_edge f on f.src = e.dst and f.elabel = 'HAS_CODE' join kg_vertex v on v.vid = f.dst where not coalesce(t.area_code = 15, false)".replace("select distinct t.tid as t_tid, v.vlabel as l", "select distinct t_tid from (select distinct t.tid as t_tid, v.vlabel as l") + ") z",
 )
 
 
