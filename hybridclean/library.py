@@ -1,4 +1,5 @@
 """Importing this module registers all queries of the library."""
 
 from .operators import relational  # noqa: F401
+from .streaming import monitor  # noqa: F401
 from .workloads import correction, discovery, rules, temporal_graph  # noqa: F401
