@@ -32,6 +32,7 @@ class FixState:
     same: DataFrame  # a, b
     orders: DataFrame
     rejected: DataFrame
+    reps: DataFrame | None = None  # (node, rep) of `same`, once computed
 
 
 @dataclass
@@ -58,7 +59,9 @@ def init_truth(spark: SparkSession, cells: DataFrame, orders: DataFrame | None =
 
 def validated(db: Database, state: FixState) -> Database:
     """The relations with only validated cells showing; eid is the representative of the entity's group."""
-    reps = entity_closure(state.same, "a", "b")
+    if state.reps is None:
+        state.reps = cut_lineage(entity_closure(state.same, "a", "b"))
+    reps = state.reps
     out = {}
     for rel, df in db.relations.items():
         attrs = [c for c in df.columns if c not in ("tid", "eid")]
@@ -146,7 +149,11 @@ def one_round(db: Database, state: FixState, rules: list[HybridRule], number: in
         if new["same"]:
             same = cut_lineage(same.unionByName(got).distinct())
     if found["orders"]:
-        both = orders.unionByName(union(found["orders"]).select(*orders.columns))
+        had = orders.select("attr", "lo", "hi", F.col("strict").alias("had"))
+        got = union(found["orders"]).join(had, ["attr", "lo", "hi"], "left").where("had is null or (strict and not had)").select(*orders.columns)
+        got = cut_lineage(got.distinct())
+    if found["orders"] and got.count():
+        both = orders.unionByName(got)
         attrs = [r.attr for r in both.select("attr").distinct().collect()]
         closed = None
         for a in sorted(attrs):
@@ -158,7 +165,7 @@ def one_round(db: Database, state: FixState, rules: list[HybridRule], number: in
             closed = cut_lineage(closed)
             new["orders"] = closed.join(orders, ["attr", "lo", "hi", "strict"], "left_anti").count()
             orders = closed
-    return FixState(cells, same, orders, rejected), {"round": number, **new}
+    return FixState(cells, same, orders, rejected, None if new["same"] else state.reps), {"round": number, **new}
 
 
 TASK_OF = {"SameEntity": "ER", "Cmp": "CR", "Const": "MI", "Order": "TD", "Rank": "TD"}
