@@ -18,7 +18,7 @@ from pyspark.sql import functions as F
 
 from .closure import entity_closure
 from .rules.ast import Cmp, Const, HybridRule, Order, Rank, SameEntity
-from .rules.engine import Database, col, valuations
+from .rules.engine import Database, col, fd_shape, sql_literal, valuations
 from .session import cut_lineage
 from .temporal import close_orders, order_conflicts
 
@@ -73,6 +73,14 @@ def validated(db: Database, state: FixState) -> Database:
 
 def consequences(db: Database, view: Database, rule: HybridRule, number: int) -> tuple[str, DataFrame]:
     """("cells" | "same" | "orders", new facts that the rule gives on validated data)."""
+    if shape := fd_shape(rule):  # the values of a group go to its members: no pairs
+        rel, xs, b, constants = shape
+        df = view.relations[rel]
+        for c in constants:
+            df = df.where(F.expr(f"{c.attr} {c.op} {sql_literal(c.value)}"))
+        values = df.where(F.col(b).isNotNull()).select(*xs, F.col(b).cast("string").alias("value")).distinct()
+        told = df.select("tid", *xs).join(values, xs) if xs else df.select("tid").crossJoin(values)
+        return "cells", told.select(F.lit(rel).alias("rel"), "tid", F.lit(b).alias("attr"), "value", F.lit(rule.name).alias("rule"), F.lit(number).alias("round"))
     now = valuations(view, rule, check=False)
     rels, p = rule.variables(), rule.head
     if isinstance(p, Const):
