@@ -8,6 +8,7 @@ heaviest spanning forest of them, which holds the heaviest spanning forest of th
 similarity, it has the same components as all pairs would. As the weights are estimates, the `HEAVIEST` edges of each
 text go with it. All these edges are then verified on the whole texts.
 
+Fingerprints count each distinct shingle once, as the similarity does, so that a repeated passage does not rule them.
 The radius is wide (a pair at a similarity of 0.8 differs in 10 bits on average, with a deviation of 3).
 
 Defined results: texts without words (null, empty) are copies of one another; equal texts and repeated rows are
@@ -62,7 +63,7 @@ def prints(docs: DataFrame, id: str, text: str, words: int) -> DataFrame:
                     h = shingle_hashes(t, words)
                     own = np.unique(h)
                     node = xxhash.xxh64_intdigest(b" ".join(words_of(t)), 1) - (1 << 63)
-                    rows.append((node, fingerprint(h) if len(h) else 0, len(own), sketch_of(own).tobytes()))
+                    rows.append((node, fingerprint(own) if len(own) else 0, len(own), sketch_of(own).tobytes()))
                 kinds = (pa.int64(), pa.int64(), pa.int64(), pa.binary())
                 yield pa.RecordBatch.from_arrays([part.column(id), *(pa.array(c, k) for c, k in zip(zip(*rows, strict=True), kinds, strict=True))], names=[id, "node", "fp", "size", "sketch"])
 

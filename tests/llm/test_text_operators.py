@@ -108,6 +108,16 @@ def test_near_copies(spark):
     assert near_copies.copy_groups(empty(spark)).count() == 0
 
 
+def test_near_copies_repeated_passage(spark):
+    rng = random.Random(14)
+    rows = []
+    for _ in range(8):
+        base = [f"w{rng.randrange(5000)}" for _ in range(1000)]
+        rows += [" ".join(base), " ".join(base + base[100:120] * 40)]
+    got = {r.doc_id: r.group_id for r in near_copies.copy_groups(texts(spark, rows)).collect()}
+    assert got == {i: i - i % 2 for i in range(16)}
+
+
 def test_repetition_against_brute_force(spark):
     rng = random.Random(5)
     rows = [" ".join(rng.choice("abc"[: rng.randint(1, 3)]) for _ in range(rng.randint(0, 40))) for _ in range(60)]
