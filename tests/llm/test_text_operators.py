@@ -186,6 +186,17 @@ def test_line_dedup(spark):
     assert line_dedup.dedup_lines(empty(spark)).count() == 0
 
 
+def test_line_dedup_null_and_repeated_ids(spark):
+    rng = random.Random(16)
+    a, b, c, d, e, f = (" ".join(f"w{rng.randrange(9000)}" for _ in range(20)) for _ in range(6))
+    rows = [(None, f"{a}\n{b}"), (None, f"{c}\n{b}"), (None, f"{a}\n{d}"), (7, f"{e}\n{a}"), (7, f"{f}\n{c}"), (7, f"{f}\n{c}")]
+    got = line_dedup.dedup_lines(spark.createDataFrame(rows, "doc_id bigint, text string")).collect()
+    left = Counter(line for r in got for line in r.text.split("\n") if line)
+    assert left == {a: 1, b: 1, c: 1, d: 1, e: 1, f: 2}
+    assert all(r.n_lines == 2 and r.n_dropped == 2 - len([x for x in r.text.split("\n") if x]) for r in got)
+    assert line_dedup.dedup_lines(odd(spark)).count() == 7
+
+
 def test_line_dedup_fuzzy_groups_against_brute_force(spark):
     rng = random.Random(8)
     words = [f"w{i}" for i in range(500)]
