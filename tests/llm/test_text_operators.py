@@ -197,6 +197,17 @@ def test_line_dedup_null_and_repeated_ids(spark):
     assert line_dedup.dedup_lines(odd(spark)).count() == 7
 
 
+def test_line_dedup_shifted_long_line_and_long_token(spark):
+    rng = random.Random(18)
+    base = [f"w{int(rng.paretovariate(0.6))}" for _ in range(5000)]
+    other = [f"v{int(rng.paretovariate(0.6))}" for _ in range(200)]
+    docs = texts(spark, [" ".join(base), " ".join(rng.choices(base, k=100) + base), " ".join(other), " ".join(other[:-1] + ["x" * 2000])])
+    prints = {r.doc: r.fp for r in line_dedup.simhashes(docs, "doc_id", "text").collect()}
+    assert all(((prints[a] ^ prints[a + 1]) & (2**64 - 1)).bit_count() <= line_dedup.RADIUS for a in (0, 2))
+    got = {r.doc_id: r.n_dropped for r in line_dedup.dedup_lines(docs).collect()}
+    assert got == {0: 0, 1: 1, 2: 0, 3: 1}
+
+
 def test_line_dedup_fuzzy_groups_against_brute_force(spark):
     rng = random.Random(8)
     words = [f"w{i}" for i in range(500)]
