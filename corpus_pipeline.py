@@ -26,7 +26,7 @@ def language_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
 def line_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Takes copied lines out of the texts; all documents stay."""
     cols = docs.columns
-    return line_dedup.dedup_lines(docs).withColumn("n_chars", F.length("text").cast("bigint")).select(*cols)
+    return line_dedup.dedup_lines(docs, whole=True).withColumn("n_chars", F.length("text").cast("bigint")).select(*cols)
 
 
 def copies_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -208,6 +208,44 @@ def test_line_dedup_shifted_long_line_and_long_token(spark):
     assert got == {0: 0, 1: 1, 2: 0, 3: 1}
 
 
+def test_line_dedup_whole_recall_against_brute_force(spark):
+    rng = random.Random(20)
+    words = [f"w{i}" for i in range(2000)]
+    lines = []
+    for n in [*range(5, 26), 30, 39, 44, 60]:
+        for edits in {1, n // 5, n // 5 + 1}:
+            base = [rng.choice(words) for _ in range(n)]
+            near = base.copy()
+            for _ in range(edits):
+                at = rng.randrange(len(near))
+                near[at : at + 1] = rng.choice([[rng.choice(words)], [], [near[at], rng.choice(words)]])
+            lines += [base, near]
+    lines = [x for x in dict.fromkeys(map(tuple, lines)) if len(x) >= 5]
+    rng.shuffle(lines)
+
+    def distance(a, b):
+        row = list(range(len(b) + 1))
+        for i, x in enumerate(a):
+            last, row = row, [i + 1]
+            for j, y in enumerate(b):
+                row.append(min(last[j + 1] + 1, row[j] + 1, last[j] + (x != y)))
+        return row[-1]
+
+    parent = list(range(len(lines)))
+
+    def find(x):
+        while parent[x] != x:
+            x = parent[x]
+        return x
+
+    for a in range(len(lines)):
+        for b in range(a):
+            if set(lines[a]) & set(lines[b]) and 5 * distance(lines[a], lines[b]) <= max(len(lines[a]), len(lines[b])) and find(a) != find(b):
+                parent[max(find(a), find(b))] = min(find(a), find(b))
+    kept = {r.doc_id for r in line_dedup.dedup_lines(texts(spark, [" ".join(x) for x in lines]), whole=True).where("n_dropped = 0").collect()}
+    assert kept == {x for x in range(len(lines)) if find(x) == x} and len(kept) < len(lines)
+
+
 def test_line_dedup_fuzzy_groups_against_brute_force(spark):
     rng = random.Random(8)
     words = [f"w{i}" for i in range(500)]
