@@ -246,6 +246,12 @@ def test_line_dedup_whole_recall_against_brute_force(spark):
     assert kept == {x for x in range(len(lines)) if find(x) == x} and len(kept) < len(lines)
 
 
+def test_line_dedup_whole_short_lines(spark):
+    rows = ["short line\n\n第一章第二节第三款", "Short line!\n\nshort lines", "第一章第二节第三款\n--"]
+    got = {r.doc_id: (r.text, r.n_dropped) for r in line_dedup.dedup_lines(texts(spark, rows), whole=True).collect()}
+    assert got == {0: (rows[0], 0), 1: ("\nshort lines", 1), 2: ("--", 1)}
+
+
 def test_line_dedup_fuzzy_groups_against_brute_force(spark):
     rng = random.Random(8)
     words = [f"w{i}" for i in range(500)]
