@@ -55,17 +55,20 @@ def sample(df: DataFrame, ratio: float, seed: int = 0) -> DataFrame:
 def evidence(df: DataFrame, space: list[Cmp], blocks: int = 4) -> DataFrame:
     """(mask, n): how many ordered pairs of different rows satisfy exactly the predicates of the mask's bits.
 
-    Pairs are made inside a grid of blocks by an equi-join on the cell, so no task sees the whole product; meant for samples.
+    Pairs are made of distinct combinations of the values compared, weighted by their rows (`tid` names a row), inside a grid
+    of blocks by an equi-join on the cell, so no task sees the whole product.
     """
     if len(space) > 62:
         raise ValueError("at most 62 predicates in one mask")
     cols = sorted({c for p in space for c in (p.a, p.b)})
-    block = F.pmod(F.xxhash64("tid"), F.lit(blocks)).cast("int")
+    kinds = df.groupBy(*cols).agg(F.count("*").alias("__n"))
+    block = F.pmod(F.xxhash64(*cols), F.lit(blocks)).cast("int")
     grid = F.sequence(F.lit(0), F.lit(blocks - 1))
-    a = df.select(F.struct("tid", *cols).alias("t"), F.explode(F.transform(grid, lambda x: block * blocks + x)).alias("cell"))
-    b = df.select(F.struct("tid", *cols).alias("s"), F.explode(F.transform(grid, lambda x: x * blocks + block)).alias("cell"))
+    a = kinds.select(F.struct("__n", *cols).alias("t"), F.explode(F.transform(grid, lambda x: block * blocks + x)).alias("cell"))
+    b = kinds.select(F.struct("__n", *cols).alias("s"), F.explode(F.transform(grid, lambda x: x * blocks + block)).alias("cell"))
     mask = " + ".join(f"case when {pair_condition(p)} then {1 << i}L else 0L end" for i, p in enumerate(space))
-    return a.join(b, "cell").where("t.tid <> s.tid").select(F.expr(mask).alias("mask")).groupBy("mask").agg(F.count("*").alias("n"))
+    pairs = F.expr("t.__n * (s.__n - if(t <=> s, 1L, 0L))").alias("n")
+    return a.join(b, "cell").select(F.expr(mask).alias("mask"), pairs).where("n > 0").groupBy("mask").agg(F.sum("n").alias("n"))
 
 
 def minimal_covers(masks: list[int], width: int, longest: int = 4) -> list[frozenset[int]]:

@@ -93,3 +93,24 @@ def test_chase_needs_truth(spark):
     db, rules, truth = chain(spark)
     got = chase(db, rules[:2], FixState(truth.cells.where("false"), truth.same, truth.orders, truth.rejected))
     assert got.state.cells.count() == 0 and got.state.same.count() == 0
+
+
+def test_evidence_and_full_rules_on_the_whole_table(spark):
+    from hybridclean import catalog, library  # noqa: F401
+    from tests.conftest import SMALL
+    from hybridclean.fixtures import fixture
+
+    attrs = ["nation", "region", "segment", "status"]
+    p = fixture(spark, SMALL, "person_v")
+    rows = [tuple(r) for r in p.select(*attrs).collect()]
+    wanted = {}
+    for i, t in enumerate(rows):
+        for j, s in enumerate(rows):
+            if i != j:
+                mask = sum(1 << k for k in range(4) if t[k] is not None and t[k] == s[k])
+                wanted[mask] = wanted.get(mask, 0) + 1
+    assert {r.mask: r.n for r in evidence(p, predicate_space(p, attrs)).collect()} == wanted
+    both, body, total = (sum(n for m, n in wanted.items() if m & bits == bits) for bits in (3, 1, 0))
+    found = {r.rule: r for r in catalog.QUERIES["disc_rules_topk"](spark, SMALL).collect()}
+    assert found and all(any(abs(r.support - sum(n for m, n in wanted.items() if m & b == b) / total) < 1e-12 for b in range(16)) for r in found.values())
+    assert 0 < both <= body <= total == len(rows) * (len(rows) - 1)
