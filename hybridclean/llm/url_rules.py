@@ -19,7 +19,7 @@ from pyspark.sql import functions as F
 from ..session import table
 
 #: Fixed values of the query: (verdict, host, path).
-RULES = [("block", "net", "/"), ("block", "example.net", "/en/"), ("allow", "org", "/fr/"), ("block", "example.com", "/de/")]
+RULES = [("block", "net", "/"), ("allow", "example.net", "/en/"), ("block", "example.com", "/de/"), ("allow", "org", "/fr/")]
 PREFIX_DIGITS = 8
 BROADCAST_RULES = 10_000
 LOWER = ("ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")
@@ -93,5 +93,5 @@ found as (select page_id, host, path, case
   when (host = 'example.com' or host like '%.example.com') and starts_with(path, '/de/') then 'example.com/de/'
   when (host = 'org' or host like '%.org') and starts_with(path, '/fr/') then 'org/fr/'
   when (host = 'net' or host like '%.net') and starts_with(path, '/') then 'net/' end as rule from parts)
-select page_id, host, path, rule, case when rule is null or rule = 'org/fr/' then 'allow' else 'block' end as verdict from found
+select page_id, host, path, rule, case when rule is null or rule in ('example.net/en/', 'org/fr/') then 'allow' else 'block' end as verdict from found
 """

@@ -166,7 +166,7 @@ def test_url_rules(spark):
     df = spark.createDataFrame([(i, u, "clash") for i, u in enumerate([*urls, urls[2]])], "page_id bigint, url string, host string")
     got = {r.page_id: (r.rule, r.verdict) for r in url_rules.judge_urls(df).collect()}
     none = (None, "allow")
-    assert [got[i] for i in range(11)] == [none, none, ("net/", "block"), ("example.net/en/", "block"), ("example.com/de/", "block"), none, ("org/fr/", "allow"), ("org/fr/", "allow"), none, none, ("net/", "block")]
+    assert [got[i] for i in range(11)] == [none, none, ("net/", "block"), ("example.net/en/", "allow"), ("example.com/de/", "block"), none, ("org/fr/", "allow"), ("org/fr/", "allow"), none, none, ("net/", "block")]
     with pytest.raises(ValueError):
         url_rules.judge_urls(df, [("block", "x.com", "/no-slash")])
     assert url_rules.judge_urls(df.where("false")).count() == 0
