@@ -22,3 +22,23 @@ def chunks(batch: pa.RecordBatch, text: str, limit: int = PART_BYTES) -> Iterato
         total += n + 1
     if start < len(sizes):
         yield batch.slice(start), [x or "" for x in column.slice(start).to_pylist()]
+
+
+class Kept(dict):
+    """Values computed when first asked for. Held to about `limit` bytes: emptied beyond that; keys over 64 long are not kept."""
+
+    ENTRY = 200  # bytes of an entry and the two objects' heads, measured
+
+    def __init__(self, make, limit: int = 32 << 20):
+        super().__init__()
+        self.make, self.limit, self.held = make, limit, 0
+
+    def __missing__(self, key):
+        found = self.make(key)
+        if len(key) <= 64:
+            self.held += self.ENTRY + len(key) + 8 * len(found)
+            if self.held > self.limit:
+                self.clear()
+                self.held = 0
+            self[key] = found
+        return found

@@ -32,7 +32,9 @@ LETTER, NUMBER, OTHER, SPACE_ON, SPACE_LAST, WHITE_LAST, SHORT, LONG, GAP = rang
 FRESH, IN_LETTER, IN_NUMBER, IN_OTHER, IN_SPACE, LEAD, TAIL1, TAIL2 = range(8)
 STATES = 8
 BLOCK = 512
-CACHE_LIMIT, CACHED_BYTES = 1_000_000, 64
+CACHED_BYTES = 64
+#: Bytes of merged slices that a worker keeps; about so many for an entry and the objects' heads.
+CACHE_BYTES, ENTRY = 48 << 20, 200
 
 
 def _automaton() -> tuple[np.ndarray, np.ndarray]:
@@ -132,6 +134,7 @@ class Merger:
             self.ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, f)}
         self.bytes_of = {v: k for k, v in self.ranks.items()}
         self.cache: dict[bytes, list[int]] = {}
+        self.held = 0
 
     def merge(self, piece: bytes) -> list[int]:
         """Join neighbours of least rank, leftmost first, until no pair is known."""
@@ -163,8 +166,10 @@ class Merger:
         if found is None:
             found = self.merge(piece)
             if len(piece) <= CACHED_BYTES:
-                if len(self.cache) >= CACHE_LIMIT:
+                self.held += ENTRY + len(piece) + 8 * len(found)
+                if self.held > CACHE_BYTES:
                     self.cache.clear()
+                    self.held = 0
                 self.cache[piece] = found
         return found
 

@@ -5,8 +5,8 @@ lengths above `small_from` are ranked and cut into groups of equal cardinality,
 group's largest; few-size configurations are optimised by column generation (a simplex basis over the groups,
 priced by a knapsack over the capacity); actual lengths then take the rounded slots and small ones go where
 they fit best. The outcome, kinds of sequences with their multiplicity, does not grow with the input either.
-Pieces are matched to slots by their rank within their length, counted in `SALT` parts so that no length
-needs a task of its own.
+Pieces are matched to slots by their rank within their length, counted in as many parts as the histogram asks for, so
+that no length, however frequent, needs a task of its own.
 
 Defined results: a null text is an empty one and has the end id only; repeated rows and ties are pieces of their
 own; texts of any length are cut into whole pieces; an empty table gives an empty one; other columns are not read.
@@ -18,7 +18,6 @@ import bisect
 import unicodedata
 import zlib
 from collections import Counter, defaultdict
-from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -26,12 +25,14 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..session import cut_lineage, table
-from .batches import chunks
+from .batches import Kept, chunks
 
-CAPACITY, END_ID, SALT = 4096, 1, 64
+CAPACITY, END_ID = 4096, 1
+END = END_ID.to_bytes(4, "little")
+#: Rows of one length that are ranked in one part, at most and at least.
+PART_ROWS, LEAST_ROWS = 1 << 18, 64
 #: (share of the capacity above which a length counts as large, groups): each is planned, the fewest sequences win.
 GROUPINGS = ((1 / 2, 24), (1 / 4, 24), (1 / 4, 48), (1 / 8, 48))
-CACHE_LIMIT = 800_000
 #: Fixed value: separators that Python's split takes for white space and the vocabulary's normaliser does not.
 CONTROLS = "\x1c\x1d\x1e\x1f"
 #: Fixed value: the vocabulary's split pattern.
@@ -42,22 +43,6 @@ BYTE_CHARS = [chr(b if b in VISIBLE else 256 + sum(c not in VISIBLE for c in ran
 _LOADED: dict = {}
 
 
-class Kept(dict):
-    """Values computed when first asked for; emptied at CACHE_LIMIT entries, long keys are not kept."""
-
-    def __init__(self, make):
-        super().__init__()
-        self.make = make
-
-    def __missing__(self, key: str) -> tuple[int, ...]:
-        found = self.make(key)
-        if len(key) <= 64:
-            if len(self) >= CACHE_LIMIT:
-                self.clear()
-            self[key] = found
-        return found
-
-
 class WordTokenizer:
     """Ids of a text, word by word: white space always parts tokens in this vocabulary, so each
     white-space-free stretch has ids of its own, kept once computed, and so have the pieces its pattern cuts it into."""
@@ -72,19 +57,23 @@ class WordTokenizer:
         self.pattern = regex.compile(PATTERN)
         self.pieces, self.words = Kept(self.piece), Kept(self.word)
 
-    def piece(self, piece: str) -> tuple[int, ...]:
-        return tuple([t.id for t in self.model.tokenize("".join([BYTE_CHARS[b] for b in piece.encode()]))])
+    def piece(self, piece: str) -> bytes:
+        return np.array([t.id for t in self.model.tokenize("".join([BYTE_CHARS[b] for b in piece.encode()]))], "<u4").tobytes()
 
-    def word(self, word: str) -> tuple[int, ...]:
+    def word(self, word: str) -> bytes:
         plain = word if word.isascii() else unicodedata.normalize("NFC", word)
         if "\u03a3" in plain:  # its lower case depends on its place in Python only
-            return tuple(self.whole.encode(word, add_special_tokens=False).ids)
-        return tuple(chain.from_iterable(map(self.pieces.__getitem__, self.pattern.findall(plain.lower()))))
+            return np.array(self.whole.encode(word, add_special_tokens=False).ids, "<u4").tobytes()
+        return b"".join(map(self.pieces.__getitem__, self.pattern.findall(plain.lower())))
 
-    def ids(self, text: str) -> list[int]:
+    def packed(self, text: str) -> bytes:
+        """The ids as little-endian unsigned 32-bit numbers."""
         if not text.isascii() and "\u0085" in text or any(c in text for c in CONTROLS):
-            return self.whole.encode(text, add_special_tokens=False).ids
-        return list(chain.from_iterable(map(self.words.__getitem__, text.split())))
+            return np.array(self.whole.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
+        return b"".join(map(self.words.__getitem__, text.split()))
+
+    def ids(self, text: str) -> list[int]:
+        return np.frombuffer(self.packed(text), "<u4").tolist()
 
 
 def word_tokenizer(path: str) -> WordTokenizer:
@@ -105,9 +94,7 @@ def _pieces(path: str, capacity: int, with_ids: bool):
             for part, texts in chunks(batch, "text"):
                 rows = []
                 for doc, text in zip(part.column("doc_id").to_pylist(), texts, strict=True):
-                    own = t.ids(text)
-                    own.append(END_ID)
-                    ids = np.array(own, "<u4")
+                    ids = np.frombuffer(t.packed(text) + END, "<u4")
                     for k, at in enumerate(range(0, len(ids), capacity)):
                         own = ids[at : at + capacity]
                         rows.append((doc, k, at, len(own), zlib.crc32(own.tobytes()), *([own.astype(np.int32).tolist()] if with_ids else [])))
@@ -316,8 +303,13 @@ def pack_pieces(pieces: DataFrame, capacity: int = CAPACITY) -> DataFrame:
     """The pieces (any frame with doc_id, piece, length, ids_crc32) with `sequence_id` and `offset`."""
     spark = pieces.sparkSession
     cols = [c for c in pieces.columns if c not in ("sequence_id", "offset")]
-    dealt = pieces.select(*cols, F.pmod(F.xxhash64("doc_id", "piece", "ids_crc32"), F.lit(SALT)).alias("__part"))
-    # at most capacity * SALT rows
+    # at most capacity rows; then as many more as there are parts of PART_ROWS
+    lengths = {r["length"]: r["count"] for r in pieces.groupBy("length").count().collect()}
+    fair = sum(lengths.values()) // (4 * int(spark.conf.get("spark.sql.shuffle.partitions")))
+    rows = max(LEAST_ROWS, min(PART_ROWS, fair))
+    parts = {n: -(-c // rows) for n, c in lengths.items() if c > rows}
+    salt = F.coalesce(F.create_map(*(F.lit(int(x)) for kv in parts.items() for x in kv))[F.col("length").cast("int")], F.lit(1)) if parts else F.lit(1)
+    dealt = pieces.select(*cols, F.pmod(F.xxhash64("doc_id", "piece", "ids_crc32"), salt).alias("__part"))
     counted = dealt.groupBy("length", "__part").count().toPandas().sort_values(["length", "__part"])
     counts = counted.groupby("length")["count"].sum().to_dict()
     before = counted.groupby("length")["count"].cumsum() - counted["count"]
