@@ -49,11 +49,30 @@ def cut_lineage(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
+def release(spark: SparkSession) -> None:
+    """Have the driver collect the handles of shuffles that are done with, upon which executors delete their files.
+
+    A driver whose heap fills slowly would keep them all until the end.
+    """
+    spark.sparkContext._jvm.System.gc()
+
+
 def stored(df: DataFrame) -> DataFrame:
     """Cuts lineage by a compressed Parquet table in the shared folder: less disk than a checkpoint, and columns can be pruned."""
     path = f"{shared_folder(df.sparkSession)}/table-{uuid.uuid4().hex}"
-    df.write.option("compression", "zstd").parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    df.write.option("compression", "zstd").option("parquet.enable.dictionary", "false").parquet(path)
+    release(df.sparkSession)
+    kept = df.sparkSession.read.schema(df.schema).parquet(path)
+    kept.stored_at = path
+    return kept
+
+
+def discard(*tables: DataFrame) -> None:
+    """Deletes what `stored` wrote; for tables whose readers have all been stored themselves."""
+    for t in tables:
+        jvm = t.sparkSession.sparkContext._jvm
+        path = jvm.org.apache.hadoop.fs.Path(t.stored_at)
+        path.getFileSystem(t.sparkSession.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
 
 
 def dealt(df: DataFrame, *keys, at_least: int = 1) -> DataFrame:
