@@ -3,7 +3,7 @@
 n-grams of one to three lower-cased code points are hashed into `BUCKETS` places. Document frequencies are counted
 over all rows that may be learned from. Weights are trained on the driver with follow-the-regularised-leader
 (per-coordinate rates, L1 and L2 penalties) on a bounded sample of these rows: at most about `PER_LANGUAGE`
-rows of each language, chosen by a hash of the id, of which the executors send sparse counts, not texts. A temperature
+rows of each of the `LANGUAGES` commonest labels, chosen by a hash of the id, of which the executors send sparse counts, not texts. A temperature
 fitted on a fifth of the sample calibrates the probabilities. A text's TF is its n-gram counts over their number.
 
 Defined results: null texts and texts without a letter are `und` with score 0; so is everything if no row can be
@@ -24,6 +24,8 @@ from .batches import chunks
 BUCKETS, PER_LANGUAGE, EPOCHS, SCALE = 1 << 16, 1000, 3, 30.0
 ALPHA, BETA, L1, L2 = 0.3, 1.0, 0.02, 0.01
 UNKNOWN = "und"
+#: Languages learned at most: the most frequent labels, of equal ones the first by name.
+LANGUAGES = 512
 #: Odd multipliers that mix the code points of an n-gram.
 MIX = (0x9E3779B1, 0x85EBCA77, 0xC2B2AE3D)
 
@@ -40,6 +42,11 @@ def grams(text: str) -> np.ndarray:
     return (np.concatenate(parts) >> np.uint32(16)).astype(np.intp)
 
 
+def hash_below(cap: int, rows: int) -> int:
+    """The 64-bit hash up to which about `cap` of so many rows lie, however many they are."""
+    return min((1 << 63) - 1, -(1 << 63) + (cap << 64) // rows)
+
+
 def has_letter(text: str) -> bool:
     return any(map(str.isalpha, text))
 
@@ -72,11 +79,11 @@ def document_frequencies(docs: DataFrame, text: str = "text") -> tuple[np.ndarra
 
 def sample_counts(docs: DataFrame, id: str, text: str, label: str, cap: int):
     """(label, id, buckets, counts) of at most about `cap` rows of each label."""
-    rows = docs.groupBy(label).count().collect()
+    rows = docs.groupBy(label).count().orderBy(F.desc("count"), label).limit(LANGUAGES).collect()
     if not rows:
         return []
-    share = F.create_map(*[x for r in rows for x in (F.lit(r[0]), F.lit(min(1_000_000, int(1_000_000 * cap / r[1]) + 1)))])
-    chosen = docs.where(F.pmod(F.xxhash64(id), F.lit(1_000_000)) < share[F.col(label)]).select(id, F.col(label).alias("label"), text)
+    share = F.create_map(*[x for r in rows for x in (F.lit(r[0]), F.lit(hash_below(cap, r[1])))])
+    chosen = docs.where(F.xxhash64(id) <= share[F.col(label)]).select(id, F.col(label).alias("label"), text)
 
     def run(batches):
         for batch in batches:
@@ -151,8 +158,8 @@ def fit(docs: DataFrame, id: str = "doc_id", text: str = "text", label: str = "l
     return {"languages": names, "table": scaled.astype(np.float32)}
 
 
-def predict(docs: DataFrame, model: dict, id: str = "doc_id", text: str = "text", keep: list[str] | None = None) -> DataFrame:
-    """The kept columns (the id by default) with `lang_pred` and `score`."""
+def predict(docs: DataFrame, model: dict, id: str = "doc_id", text: str = "text", keep: list[str] | None = None, names_out: tuple[str, str] = ("lang_pred", "score")) -> DataFrame:
+    """The kept columns (the id by default) with `lang_pred` and `score`, or as `names_out` has them."""
     keep = [id] if keep is None else keep
     shared = docs.sparkSession.sparkContext.broadcast(model)
 
@@ -173,10 +180,10 @@ def predict(docs: DataFrame, model: dict, id: str = "doc_id", text: str = "text"
                     p = softmax(total / len(g) + weights[-1])
                     langs.append(names[int(p.argmax())])
                     scores.append(float(p.max()))
-                yield pa.RecordBatch.from_arrays([*(part.column(c) for c in keep), pa.array(langs, pa.string()), pa.array(scores, pa.float64())], names=[*keep, "lang_pred", "score"])
+                yield pa.RecordBatch.from_arrays([*(part.column(c) for c in keep), pa.array(langs, pa.string()), pa.array(scores, pa.float64())], names=[*keep, *names_out])
 
     read = docs.select(*dict.fromkeys([*keep, text]))
-    ddl = ", ".join([*(f"`{c}` {docs.schema[c].dataType.simpleString()}" for c in keep), "lang_pred string", "score double"])
+    ddl = ", ".join([*(f"`{c}` {docs.schema[c].dataType.simpleString()}" for c in keep), f"{names_out[0]} string", f"{names_out[1]} double"])
     return read.mapInArrow(run, ddl)
 
 

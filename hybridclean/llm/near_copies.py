@@ -3,13 +3,14 @@
 Used where similarity, not a bit distance, is asked for. Distinct texts (by their words) are filed by the logarithm of
 their number of shingles, for texts that differ more in it cannot be similar enough. Tiles of one class or two
 neighbouring ones are compared by exclusive-or and bit counts, tile pairs whose population counts differ beyond the
-radius being skipped. Pairs within the radius are weighed by a small MinHash sketch, and a tile pair returns a
-heaviest spanning forest of them, which holds the heaviest spanning forest of the whole: cut at a
-similarity, it has the same components as all pairs would. As the weights are estimates, the `HEAVIEST` edges of each
-text go with it. All these edges are then verified on the whole texts.
+radius being skipped. Pairs within the radius are weighed by a small MinHash sketch. In a first round a tile pair returns a
+heaviest spanning forest of them and the `HEAVIEST` edges of each text, which are verified on the whole texts and join nearly
+all copies. In a second round it returns every pair whose ends are still in different groups, and all of these are verified too. So no pair within
+the radius stays untested, whatever the weights are, unless its ends are copies already or its sketch lies `SLACK`
+(six deviations) under the similarity.
 
 Fingerprints count each distinct shingle once, as the similarity does, so that a repeated passage does not rule them.
-The radius is wide (a pair at a similarity of 0.8 differs in 10 bits on average, with a deviation of 3).
+The radius is wide (a pair at a similarity of 0.8 differs in 10 bits on average, with a deviation of 3, so it is 4.7 deviations off).
 
 Defined results: texts without words (null, empty) are copies of one another; equal texts and repeated rows are
 copies; rows with a null id get a group but never name one; an empty table gives an empty one.
@@ -28,9 +29,9 @@ from ..session import cut_lineage, dealt
 from .batches import chunks
 from .simhash import SEED, fingerprint, shingles_of, words_of
 
-WORDS, SIMILAR, RADIUS = 5, 0.8, 20
-TILE, STRIPE, SKETCH, SLACK, HEAVIEST = 8192, 256, 64, 0.15, 4
-RECORD = np.dtype([("node", "<i8"), ("fp", "<u8"), ("size", "<i8"), ("sketch", "<u2", (SKETCH,))])
+WORDS, SIMILAR, RADIUS = 5, 0.8, 24
+TILE, STRIPE, SKETCH, SLACK, HEAVIEST = 8192, 256, 64, 0.3, 4
+RECORD = np.dtype([("node", "<i8"), ("label", "<i8"), ("fp", "<u8"), ("size", "<i8"), ("sketch", "<u2", (SKETCH,))])
 _RNG = np.random.default_rng(17)
 MULTIPLY = _RNG.integers(1, 1 << 63, SKETCH, dtype=np.uint64) | np.uint64(1)
 ADD = _RNG.integers(1, 1 << 63, SKETCH, dtype=np.uint64)
@@ -42,6 +43,11 @@ def shingle_hashes(text: str, words: int) -> np.ndarray:
     return np.fromiter((digest(s, SEED) for s in found), np.uint64, len(found))
 
 
+def node_of(text: str) -> int:
+    """The number that stands for a text's words."""
+    return xxhash.xxh64_intdigest(b" ".join(words_of(text)), 1) - (1 << 63)
+
+
 def sketch_of(distinct: np.ndarray) -> np.ndarray:
     """The low half-words of the least mixed hashes."""
     least = np.full(SKETCH, np.uint64(2**64 - 1))
@@ -53,7 +59,7 @@ def sketch_of(distinct: np.ndarray) -> np.ndarray:
 
 
 def prints(docs: DataFrame, id: str, text: str, words: int) -> DataFrame:
-    """(id, node, fp, size, sketch): node stands for the words of a text, size counts its distinct shingles."""
+    """(id, print, node, fp, size, sketch): print hashes the text, node stands for its words, size counts its distinct shingles."""
 
     def run(batches):
         for batch in batches:
@@ -62,12 +68,11 @@ def prints(docs: DataFrame, id: str, text: str, words: int) -> DataFrame:
                 for t in texts:
                     h = shingle_hashes(t, words)
                     own = np.unique(h)
-                    node = xxhash.xxh64_intdigest(b" ".join(words_of(t)), 1) - (1 << 63)
-                    rows.append((node, fingerprint(own) if len(own) else 0, len(own), sketch_of(own).tobytes()))
+                    rows.append((node_of(t), fingerprint(own) if len(own) else 0, len(own), sketch_of(own).tobytes()))
                 kinds = (pa.int64(), pa.int64(), pa.int64(), pa.binary())
-                yield pa.RecordBatch.from_arrays([part.column(id), *(pa.array(c, k) for c, k in zip(zip(*rows, strict=True), kinds, strict=True))], names=[id, "node", "fp", "size", "sketch"])
+                yield pa.RecordBatch.from_arrays([part.column(id), part.column("print"), *(pa.array(c, k) for c, k in zip(zip(*rows, strict=True), kinds, strict=True))], names=[id, "print", "node", "fp", "size", "sketch"])
 
-    return docs.select(id, text).mapInArrow(run, f"{id} {docs.schema[id].dataType.simpleString()}, node bigint, fp bigint, size bigint, sketch binary")
+    return docs.select(id, text, F.xxhash64(text).alias("print")).mapInArrow(run, f"{id} {docs.schema[id].dataType.simpleString()}, print bigint, node bigint, fp bigint, size bigint, sketch binary")
 
 
 def _pack(batches):
@@ -86,7 +91,8 @@ def _pack(batches):
     for b in batches:
         kinds = b.column("kind").to_numpy()
         rows = np.empty(len(b), RECORD)
-        rows["node"], rows["size"] = b.column("node").to_numpy(), b.column("size").to_numpy()
+        for name in ("node", "label", "size"):
+            rows[name] = b.column(name).to_numpy()
         rows["fp"] = b.column("fp").to_numpy().view(np.uint64)
         if len(b):
             rows["sketch"] = np.frombuffer(b"".join(b.column("sketch").to_pylist()), "<u2").reshape(-1, SKETCH)
@@ -149,45 +155,54 @@ def worth_verifying(i: np.ndarray, j: np.ndarray, w: np.ndarray, n: int) -> np.n
     return np.unique(np.concatenate([place[rank < HEAVIEST], heaviest_forest(i, j, w, n)]))
 
 
-def _compare(similar: float, radius: int):
-    def pair(x: np.ndarray, y: np.ndarray, same: bool):
-        n = len(x)
+def _close(x: np.ndarray, y: np.ndarray, same: bool, similar: float, radius: int, across: bool):
+    """(places in x, places in y, weights) of the pairs within the radius, in parts of bounded size."""
+    for at in range(0, len(x), STRIPE):
+        own = x[at : at + STRIPE]
+        a, b = np.nonzero(np.bitwise_count(own["fp"][:, None] ^ y["fp"][None, :]) <= radius)
+        if same:
+            a, b = a[a + at < b], b[a + at < b]
+        sa, sb = own["size"][a], y["size"][b]
+        fits = np.minimum(sa, sb) >= similar * np.maximum(sa, sb)
+        if across:
+            fits &= own["label"][a] != y["label"][b]
+        a, b = a[fits], b[fits]
+        for part in range(0, len(a), 1 << 18):
+            p, q = a[part : part + (1 << 18)], b[part : part + (1 << 18)]
+            alike = (own["sketch"][p] == y["sketch"][q]).mean(1, dtype=np.float32)
+            ok = alike >= similar - SLACK
+            yield p[ok] + at, q[ok], alike[ok]
+
+
+def _compare(similar: float, radius: int, across: bool):
+    def worthy(x: np.ndarray, y: np.ndarray, same: bool):
+        shift = 0 if same else len(x)
+        n = shift + len(y)
         i, j, w = np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, np.float32)
-        for at in range(0, n, STRIPE):
-            own = x[at : at + STRIPE]
-            near = np.bitwise_count(own["fp"][:, None] ^ y["fp"][None, :]) <= radius
-            a, b = np.nonzero(near)
-            if same:
-                a, b = a[a + at < b], b[a + at < b]
-            sa, sb = own["size"][a], y["size"][b]
-            fits = np.minimum(sa, sb) >= similar * np.maximum(sa, sb)
-            a, b = a[fits], b[fits]
-            for part in range(0, len(a), 1 << 18):
-                pa_, pb = a[part : part + (1 << 18)], b[part : part + (1 << 18)]
-                alike = (own["sketch"][pa_] == y["sketch"][pb]).mean(1, dtype=np.float32)
-                ok = alike >= similar - SLACK
-                i, j, w = np.concatenate([i, pa_[ok] + at]), np.concatenate([j, pb[ok] + n * (not same)]), np.concatenate([w, alike[ok]])
-                if len(i) > 1 << 22:
-                    keep = worth_verifying(i, j, w, n + len(y) * (not same))
-                    i, j, w = i[keep], j[keep], w[keep]
-        keep = worth_verifying(i, j, w, n + len(y) * (not same))
-        names = x["node"] if same else np.concatenate([x["node"], y["node"]])
-        return names[i[keep]].tolist(), names[j[keep]].tolist()
+        for p, q, alike in _close(x, y, same, similar, radius, False):
+            i, j, w = np.concatenate([i, p]), np.concatenate([j, q + shift]), np.concatenate([w, alike])
+            if len(i) > 1 << 22:  # the second round brings what goes here
+                keep = worth_verifying(i, j, w, n)
+                i, j, w = i[keep], j[keep], w[keep]
+        keep = worth_verifying(i, j, w, n)
+        yield i[keep], j[keep] - shift
 
     def run(batches):
         for b in batches:
             for mine, other, same in zip(b.column("records"), b.column("other"), b.column("same").to_pylist(), strict=True):
-                src, dst = pair(np.frombuffer(mine.as_py(), RECORD), np.frombuffer(other.as_py(), RECORD), same)
-                if src:
-                    yield pa.RecordBatch.from_arrays([pa.array(src, pa.int64()), pa.array(dst, pa.int64())], names=["src", "dst"])
+                x, y = np.frombuffer(mine.as_py(), RECORD), np.frombuffer(other.as_py(), RECORD)
+                for i, j in ((p, q) for p, q, _ in _close(x, y, same, similar, radius, True)) if across else worthy(x, y, same):
+                    if len(i):
+                        src, dst = x["node"][i], y["node"][j]
+                        yield pa.RecordBatch.from_arrays([pa.array(np.minimum(src, dst)), pa.array(np.maximum(src, dst))], names=["src", "dst"])
 
     return run
 
 
-def candidate_links(nodes: DataFrame, similar: float, radius: int) -> DataFrame:
-    """(src, dst) nodes to verify."""
+def candidate_links(nodes: DataFrame, similar: float, radius: int, across: bool = False) -> DataFrame:
+    """(src, dst) nodes to verify: enough for nearly all groups, or every pair of different labels."""
     kind = F.floor(F.log(F.greatest(F.col("size"), F.lit(1))) / -float(np.log(similar))).alias("kind")
-    classed = dealt(nodes.select(kind, "node", "fp", "size", "sketch"), "kind", F.pmod("node", F.lit(16))).sortWithinPartitions("kind", F.bit_count("fp"))
+    classed = dealt(nodes.select(kind, "node", "label", "fp", "size", "sketch"), "kind", F.pmod("node", F.lit(16))).sortWithinPartitions("kind", F.bit_count("fp"))
     tiles = cut_lineage(classed.mapInArrow(_pack, "kind bigint, tile bigint, low bigint, high bigint, records binary"))
     meta = tiles.select("kind", "tile", "low", "high")
     guest = meta.select(F.explode(F.array("kind", F.col("kind") - 1)).alias("kind"), (F.col("kind")).alias("own"), F.col("tile").alias("guest"), F.col("low").alias("glow"), F.col("high").alias("ghigh"))
@@ -195,7 +210,20 @@ def candidate_links(nodes: DataFrame, similar: float, radius: int) -> DataFrame:
     pairs = pairs.where((F.col("glow") - F.col("high") <= radius) & (F.col("low") - F.col("ghigh") <= radius)).select("tile", "guest")
     sides = tiles.select(F.col("tile").alias("guest"), F.col("records").alias("other"))
     met = dealt(pairs, "tile", "guest").join(tiles.select("tile", "records"), "tile").join(sides, "guest")
-    return met.select("records", "other", (F.col("tile") == F.col("guest")).alias("same")).mapInArrow(_compare(similar, radius), "src bigint, dst bigint").distinct()
+    return met.select("records", "other", (F.col("tile") == F.col("guest")).alias("same")).mapInArrow(_compare(similar, radius, across), "src bigint, dst bigint").distinct()
+
+
+def own_text(texts: DataFrame) -> DataFrame:
+    """Rows of (node, t) whose text is the node's: an id may stand for several texts."""
+
+    def run(batches):
+        for batch in batches:
+            for part, found in chunks(batch, "t"):
+                own = [node_of(t) for t in found]
+                keep = pa.array([a == b for a, b in zip(own, part.column(0).to_pylist(), strict=True)])
+                yield pa.RecordBatch.from_arrays([c.filter(keep) for c in part.columns], names=["node", "t"])
+
+    return texts.select("node", "t").mapInArrow(run, "node bigint, t string")
 
 
 def _verify(words: int, similar: float):
@@ -214,19 +242,38 @@ def _verify(words: int, similar: float):
 
 
 def copy_groups(docs: DataFrame, id: str = "doc_id", text: str = "text", words: int = WORDS, similar: float = SIMILAR, radius: int = RADIUS) -> DataFrame:
-    """(id, node, group_id) of every row: group_id is the smallest id of its group of copies."""
+    """(id, print, node, group_id, label) of every row: group_id is the smallest id of its group of copies, label names a group even where ids are null."""
     seen = cut_lineage(prints(docs, id, text, words))
     nodes = cut_lineage(seen.groupBy("node").agg(F.min(id).alias("low"), F.count("*").alias("rows"), *(F.any_value(c).alias(c) for c in ("fp", "size", "sketch"))))
-    links = cut_lineage(candidate_links(nodes.where("size > 0"), similar, radius))
-    wanted = links.select(F.col("src").alias("node")).unionByName(links.select(F.col("dst").alias("node"))).distinct().join(nodes, "node").select("node", F.col("low").alias(id))
-    texts = docs.select(id, text).join(wanted, id).dropDuplicates(["node"]).select("node", F.col(text).alias("t"))
-    texts = cut_lineage(texts)
-    met = links.join(texts.select(F.col("node").alias("src"), F.col("t").alias("x")), "src").join(texts.select(F.col("node").alias("dst"), F.col("t").alias("y")), "dst")
-    reps = entity_closure(met.mapInArrow(_verify(words, similar), "src bigint, dst bigint"))
-    reps = reps.withColumnRenamed("node", "n")
-    linked = nodes.join(reps, F.col("node") == F.col("n")).select("node", "low", "rep")
-    lows = linked.groupBy("rep").agg(F.min("low").alias("group"))
-    found = linked.join(lows, "rep").select("node", "group")
-    alone = nodes.where("rows > 1").join(reps, F.col("node") == F.col("n"), "left_anti").select("node", F.col("low").alias("group"))
+    some = nodes.where("size > 0")
+    kind = "src bigint, dst bigint"
+
+    def verified(links):
+        wanted = links.select(F.col("src").alias("node")).unionByName(links.select(F.col("dst").alias("node"))).distinct().join(nodes, "node").select("node", F.col("low").alias("__low"))
+        texts = docs.select(F.col(id).alias("__id"), F.col(text).alias("t")).join(wanted, F.col("__id").eqNullSafe(F.col("__low")))
+        texts = cut_lineage(own_text(texts).dropDuplicates(["node"]).select("node", "t"))
+        met = links.join(texts.select(F.col("node").alias("src"), F.col("t").alias("x")), "src").join(texts.select(F.col("node").alias("dst"), F.col("t").alias("y")), "dst")
+        return cut_lineage(met.mapInArrow(_verify(words, similar), kind))
+
+    tried = cut_lineage(candidate_links(some.withColumn("label", F.col("node")), similar, radius))
+    found = verified(tried)
+    labels = entity_closure(found).withColumnsRenamed({"node": "n", "rep": "label"})
+    labelled = some.join(labels, F.col("node") == F.col("n"), "left").withColumn("label", F.coalesce("label", "node")).drop("n")
+    rest = cut_lineage(candidate_links(labelled, similar, radius, across=True).join(tried, ["src", "dst"], "left_anti"))
+    reps = entity_closure(found.unionByName(verified(rest)))
+    reps = reps.withColumnsRenamed({"node": "n", "rep": "label"})
+    linked = nodes.join(reps, F.col("node") == F.col("n")).select("node", "low", "label")
+    lows = linked.groupBy("label").agg(F.min("low").alias("group"))
+    found = linked.join(lows, "label").select("node", "group", "label")
+    alone = nodes.where("rows > 1").join(reps, F.col("node") == F.col("n"), "left_anti").select("node", F.col("low").alias("group"), F.col("node").alias("label"))
     told = found.unionByName(alone).withColumnRenamed("node", "__node")
-    return seen.join(told, F.col("node") == F.col("__node"), "left").select(id, "node", F.coalesce("group", F.col(id)).alias("group_id"))
+    return seen.join(told, F.col("node") == F.col("__node"), "left").select(id, "print", "node", F.coalesce("group", F.col(id)).alias("group_id"), F.coalesce("label", "node").alias("label"))
+
+
+def without_copies(docs: DataFrame, id: str = "doc_id", text: str = "text", words: int = WORDS, similar: float = SIMILAR) -> DataFrame:
+    """One row of each group: that of the smallest id, null ids last; of rows of one id that of the least text hash, then the least row."""
+    first = F.min(F.struct(F.col(id).isNull().alias("none"), F.col(id).alias("id"), "print")).alias("k")
+    kept = copy_groups(docs, id, text, words, similar).groupBy("label").agg(first).select(F.col("k.id").alias("__id"), F.col("k.print").alias("__print"))
+    met = docs.join(kept, F.col(id).eqNullSafe(F.col("__id")) & (F.xxhash64(text) == F.col("__print"))).drop("__id")
+    one = met.groupBy(F.col(id).alias("__id"), "__print").agg(F.min(F.struct(*docs.columns)).alias("__row"))
+    return one.select(*(F.col(f"__row.{c}").alias(c) for c in docs.columns))

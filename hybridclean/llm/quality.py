@@ -21,7 +21,7 @@ from pyspark.sql import functions as F
 
 from ..session import table
 from .batches import chunks
-from .language_id import held_out
+from .language_id import hash_below, held_out
 
 VOCABULARY, DIMENSIONS, NONZERO, WINDOW, STRETCH = 1 << 14, 32, 4, 2, 64
 SAMPLE, HIDDEN, EPOCHS, RATE, DECAY = 6000, 32, 120, 3e-3, 1e-4
@@ -208,8 +208,7 @@ def fit(docs: DataFrame, labels: DataFrame, id: str = "doc_id", text: str = "tex
     total = known.count()
     if not total:
         return {"vectors": vectors, "net": None}
-    share = min(1_000_000, int(1_000_000 * sample / total) + 1)
-    chosen = known.where(F.pmod(F.xxhash64(id), F.lit(1_000_000)) < share)
+    chosen = known.where(F.xxhash64(id) <= hash_below(sample, total))
     shared = context.broadcast(vectors)
     told = features(docs.join(F.broadcast(chosen), id), shared, [id, "label"], text).toPandas().sort_values([id])
     if not len(told):
