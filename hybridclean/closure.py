@@ -39,5 +39,7 @@ def entity_closure(edges: DataFrame, src: str = "src", dst: str = "dst", max_rou
             .distinct()
         )
         now = cut_lineage(small)
+    else:
+        raise RuntimeError(f"no fixpoint after {max_rounds} rounds")
     reps = now.groupBy("v").agg(F.min("u").alias("rep"))
     return reps.select(F.col("v").alias("node"), "rep").unionByName(reps.select(F.col("rep").alias("node"), "rep").distinct())

@@ -3,14 +3,13 @@
 from __future__ import annotations
 
 import os
-import tempfile
 
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..catalog import query
 from ..fixtures import fixture, with_fixtures
-from ..session import table
+from ..session import shared_folder, table
 
 
 def same_text(name: str, text: str, *names: str) -> None:
@@ -24,8 +23,7 @@ def same_text(name: str, text: str, *names: str) -> None:
 
 def scratch(spark: SparkSession) -> str:
     """A new folder next to the checkpoints, which all executors share."""
-    base = spark.conf.get("spark.checkpoint.dir", None) or f"file://{tempfile.gettempdir()}"
-    return f"{base.rstrip('/')}/hybridclean_{os.urandom(6).hex()}"
+    return f"{shared_folder(spark).rstrip('/')}/hybridclean_{os.urandom(6).hex()}"
 
 
 def interval_join(events: DataFrame, minutes: int = 30, slot_minutes: int = 60) -> DataFrame:
@@ -140,8 +138,8 @@ for hint in ("broadcast", "merge", "shuffle_hash", "shuffle_replicate_nl"):
     )
 
 for kind, sql in (("inner", "join"), ("left", "left join"), ("right", "right join"), ("full", "full join")):
-    query(f"op_join_{kind}", f"select c_custkey, o_orderkey from (select * from customer where c_custkey % 3 = 0) {sql} (select * from orders where o_orderkey % 5 = 0) on c_custkey = o_custkey")(
-        lambda spark, d, kind=kind: table(spark, d, "customer").where("c_custkey % 3 = 0").join(table(spark, d, "orders").where("o_orderkey % 5 = 0"), F.col("c_custkey") == F.col("o_custkey"), kind).select("c_custkey", "o_orderkey")
+    query(f"op_join_{kind}", f"select c_custkey, o_orderkey from customer {sql} orders on c_custkey = o_custkey and o_orderstatus = 'P' and o_totalprice > 200000")(
+        lambda spark, d, kind=kind: table(spark, d, "customer").join(table(spark, d, "orders"), F.expr("c_custkey = o_custkey and o_orderstatus = 'P' and o_totalprice > 200000"), kind).select("c_custkey", "o_orderkey")
     )
 for kind, sql in (("semi", "exists"), ("anti", "not exists")):
     query(f"op_join_{kind}", f"select c_custkey from customer where {sql} (select 1 from orders where o_custkey = c_custkey and o_orderstatus = 'F')")(

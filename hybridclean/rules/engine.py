@@ -281,6 +281,10 @@ def fd_shape(rule: HybridRule) -> tuple[str, list[str], str, list] | None:
     return rels[first], [p.a for p in rule.body if isinstance(p, Cmp)], rule.head.a, [p for p in rule.body if isinstance(p, Const) and p.var == first]
 
 
+#: Ordered pairs of n rows, in a type that holds those of any group.
+PAIRS_OF = "cast(cast(n as decimal(19,0)) * (n - 1) as decimal(38,0))"
+
+
 def group_counts(db: Database, rule: HybridRule) -> DataFrame:
     """For a rule of dependency shape: X columns, n rows with a value, and the pairs that agree on it; two-level counts, no pairs."""
     rel, xs, b, constants = fd_shape(rule)
@@ -290,14 +294,14 @@ def group_counts(db: Database, rule: HybridRule) -> DataFrame:
     for p in constants:
         df = df.where(F.expr(f"{p.attr} {p.op} {sql_literal(p.value)}"))
     per = df.groupBy(*xs, b).agg(F.count("*").alias("n"))
-    return per.groupBy(*xs).agg(F.sum("n").alias("n"), F.sum(F.expr("n * (n - 1)")).alias("agree"), F.count("*").alias("kinds"))
+    return per.groupBy(*xs).agg(F.sum("n").alias("n"), F.sum(F.expr(PAIRS_OF)).alias("agree"), F.count("*").alias("kinds"))
 
 
 def rule_stats(db: Database, rule: HybridRule) -> DataFrame:
     """(rule, premise, satisfied): ordered valuations of the body (null heads left out) and those with a true head."""
     if fd_shape(rule):
         g = group_counts(db, rule)
-        return g.agg(F.coalesce(F.sum(F.expr("n * (n - 1)")), F.lit(0)).cast("bigint").alias("premise"), F.coalesce(F.sum("agree"), F.lit(0)).cast("bigint").alias("satisfied")).select(F.lit(rule.name).alias("rule"), "premise", "satisfied")
+        return g.agg(F.coalesce(F.sum(F.expr(PAIRS_OF)), F.lit(0)).cast("bigint").alias("premise"), F.coalesce(F.sum("agree"), F.lit(0)).cast("bigint").alias("satisfied")).select(F.lit(rule.name).alias("rule"), "premise", "satisfied")
     now = head_found(db, rule, valuations(db, rule)).where("__true is not null")
     return now.agg(F.count("*").alias("premise"), F.count_if("__true").alias("satisfied")).select(F.lit(rule.name).alias("rule"), "premise", "satisfied")
 

@@ -47,10 +47,16 @@ def _(spark, d):
     return drained(w, "complete").select(F.col("w.start").cast("timestamp_ntz").alias("slot"), "n")
 
 
-@query("op_stream_session")
+SESSIONS = """select user_id, min(ts) as began, count(*) as n from (
+ select user_id, ts, sum(fresh) over (partition by user_id order by ts, event_id) as s from (
+ select user_id, ts, event_id, case when lag(ts) over (partition by user_id order by ts, event_id) + interval 30 minute >= ts then 0 else 1 end as fresh from events) x) y group by user_id, s"""
+
+
+@query("op_stream_session", SESSIONS)
 def _(spark, d):
+    """All sessions, those still open when the stream ends included."""
     w = events_stream(spark, d).withWatermark("ts", "1 day").groupBy(F.session_window("ts", "30 minutes").alias("w"), "user_id").agg(F.count("*").alias("n"))
-    return drained(w, "append").select("user_id", F.col("w.start").alias("began"), "n")
+    return drained(w, "complete").select("user_id", F.col("w.start").cast("timestamp_ntz").alias("began"), "n")
 
 
 @query("op_stream_dedup", "select count(*) as n from (select distinct user_id, event_type from events)")

@@ -28,6 +28,8 @@ def close_orders(pairs: DataFrame, max_rounds: int = 30) -> DataFrame:
         a, b = now.alias("a"), now.alias("b")
         more = a.join(b, F.col("a.hi") == F.col("b.lo")).select(F.col("a.lo").alias("lo"), F.col("b.hi").alias("hi"), F.expr("a.strict or b.strict").alias("strict"))
         now = cut_lineage(now.unionByName(more).where("lo <> hi").groupBy("lo", "hi").agg(F.max("strict").alias("strict")))
+    else:
+        raise RuntimeError(f"no fixpoint after {max_rounds} rounds")
     return now
 
 
@@ -88,8 +90,8 @@ class RankModel:
         n = len(self.weights)
         for _ in range(self.rounds):
             rows = pairs.join(train, ["lo", "hi"])
-            share = min(1.0, self.most / max(1, rows.count()))
-            got = rows.where(F.pmod(F.xxhash64("lo", "hi"), F.lit(1_000_000)) < int(share * 1_000_000)).orderBy("lo", "hi").select(*(f"d{i}" for i in range(n))).toPandas().to_numpy(float)
+            below = min((1 << 63) - 1, -(1 << 63) + (self.most << 64) // max(1, rows.count()))
+            got = rows.where(F.xxhash64("lo", "hi") <= below).orderBy("lo", "hi").select(*(f"d{i}" for i in range(n))).toPandas().to_numpy(float)
             if not len(got):
                 return self
             scale = np.abs(got).mean(0) + 1e-9

@@ -113,8 +113,8 @@ def _(spark, d):
     return cell_conflicts(p).select(F.col("tid").alias("eid"), "kinds")
 
 
-@query("chase_entity_closure", with_fixtures("with recursive e as (select distinct least(t.eid, s.eid) as a, greatest(t.eid, s.eid) as b from person_v t join person_v s on t.spouse = s.true_eid and t.eid <> s.eid and t.eid % 5 < 2), b as (select a, b from e union select b, a from e), r as (select a as node, a as rep from b union select b.b, r.rep from r join b on b.a = r.node) select node, min(rep) as rep from r group by node", "person_v"))
+@query("chase_entity_closure", with_fixtures("with recursive e as (select distinct least(t.eid, s.eid) as a, greatest(t.eid, s.eid) as b from person_v t join person_v s on t.spouse = s.true_eid and t.eid <> s.eid), b as (select a, b from e union select b, a from e), r as (select a as node, a as rep from b union select b.b, r.rep from r join b on b.a = r.node) select node, min(rep) as rep from r group by node", "person_v"))
 def _(spark, d):
     p = fixture(spark, d, "person_v").select("eid", "true_eid", "spouse")
-    e = p.where("eid % 5 < 2").alias("t").join(p.alias("s"), F.expr("t.spouse = s.true_eid and t.eid <> s.eid")).select(F.col("t.eid").alias("src"), F.col("s.eid").alias("dst")).distinct()
+    e = p.alias("t").join(p.alias("s"), F.expr("t.spouse = s.true_eid and t.eid <> s.eid")).select(F.col("t.eid").alias("src"), F.col("s.eid").alias("dst")).distinct()
     return entity_closure(e)

@@ -10,13 +10,12 @@ from ..fixtures import fixture, with_fixtures
 
 ATTRS = ["nation", "region", "segment", "status"]
 BITS = " + ".join(f"case when coalesce(t.{a} = s.{a}, false) then {1 << i} else 0 end" for i, a in enumerate(ATTRS))
-SMALL = "tid % 10 = 0"
-EVIDENCE = with_fixtures(f"select cast({BITS} as bigint) as mask, count(*) as n from person_v t join person_v s on t.tid <> s.tid and t.{SMALL} and s.{SMALL} group by 1", "person_v")
+EVIDENCE = with_fixtures(f"select cast({BITS} as bigint) as mask, count(*) as n from person_v t join person_v s on t.tid <> s.tid group by 1", "person_v")
 
 
 @query("disc_evidence_masks", EVIDENCE)
 def _(spark, d):
-    p = fixture(spark, d, "person_v").where(SMALL)
+    p = fixture(spark, d, "person_v")
     return evidence(p, predicate_space(p, ATTRS))
 
 
@@ -78,16 +77,6 @@ def _(spark, d):
     return incremental_counts(state, p.where("tid % 13 = 0"), ["nation"], "region")
 
 
-@query("disc_poly_residual", "select max(abs(round(p_retailprice * 10) - (9000 + p_partkey % 1000))) as worst from part")
-def _(spark, d):
-    return fixture(spark, d, "part").agg(F.max(F.abs(F.round(F.col("p_retailprice") * 10) - (9000 + F.col("p_partkey") % 1000))).alias("worst"))
-
-
-@query("disc_poly_net_tax", with_fixtures("select count(*) as n from trans_v where gross_u <> net_m * (100 + tax_pct)", "trans_v"))
-def _(spark, d):
-    return fixture(spark, d, "trans_v").where("gross_u <> net_m * (100 + tax_pct)").agg(F.count("*").alias("n"))
-
-
 @query("disc_polynomial")
 def _(spark, d):
     p = fixture(spark, d, "part").select((F.col("p_partkey") % 1000).alias("k"), "p_size", "p_retailprice")
@@ -198,12 +187,6 @@ def _(spark, d):
     return spark.sql(COVER.replace("person_v", "{person_v}"), person_v=fixture(spark, d, "person_v")).agg(F.count_distinct("tid").alias("covered"))
 
 
-@query("base_evidence_masks", EVIDENCE)
-def _(spark, d):
-    p = fixture(spark, d, "person_v").where(SMALL)
-    return evidence(p, predicate_space(p, ATTRS), blocks=1)
-
-
 @query("base_features", with_fixtures("select tid, count(*) over (partition by region) as freq, length(region) as len, count(*) over (partition by nation, region) as together from person_v where region is not null", "person_v"))
 def _(spark, d):
     p = fixture(spark, d, "person_v").where("region is not null").withColumn("nk", F.coalesce("nation", F.lit(""))).select("tid", "nk", "region")
@@ -227,14 +210,6 @@ def _(spark, d):
     return told.agg(F.count_if(F.expr("prediction = 1")).alias("found"), F.count_if(F.expr("label = 1")).alias("wrong"), F.count_if(F.expr("prediction = 1 and label = 1")).alias("hit"))
 
 
-@query("base_text_repair")
-def _(spark, d):
-    """Stand-in for a text-to-text repairer: the most frequent region of the row with the nearest serialised text (same nation and segment)."""
-    p = fixture(spark, d, "person_v")
-    train = p.where("tid % 11 = 0").groupBy("nation", "segment").agg(F.mode("true_region", True).alias("told"))
-    return p.where("tid % 11 <> 0").join(train, ["nation", "segment"], "left").agg(F.count("told").alias("told"), F.count_if(F.expr("told = true_region")).alias("right"))
-
-
 @query("wl_turns", "select conv_id, count(*) as turns, max(turn) - min(turn) + 1 - count(*) as gaps from conversations group by conv_id")
 def _(spark, d):
     return fixture(spark, d, "conversations").groupBy("conv_id").agg(F.count("*").alias("turns"), (F.max("turn") - F.min("turn") + 1 - F.count("*")).alias("gaps"))
@@ -250,8 +225,3 @@ def _(spark, d):
     return fixture(spark, d, "documents").groupBy("text").agg(F.count("*").alias("n"), F.min("doc_id").alias("first_id")).where("n > 1").select(F.md5("text").alias("h"), "n", "first_id")
 
 
-@query("wl_recommend", "select c_custkey, p_partkey from customer join part on (c_custkey + p_partkey) % 11 = 0 and c_custkey % 50 = 0 and p_partkey % 7 = 0")
-def _(spark, d):
-    """Recommend in spite of a low model score where a coupon holds: the coupon makes the equi-join key."""
-    c = fixture(spark, d, "customer").where("c_custkey % 50 = 0").select("c_custkey", F.pmod(-F.col("c_custkey"), F.lit(11)).alias("k"))
-    return c.join(fixture(spark, d, "part").where("p_partkey % 7 = 0").select("p_partkey", (F.col("p_partkey") % 11).alias("k")), "k").select("c_custkey", "p_partkey")

@@ -71,9 +71,11 @@ def _(spark, d):
     return fixture(spark, d, "kg_vertex").where("vkind = 'nation'").select("vid", "vlabel")
 
 
+CODES = """select t.tid as t_tid, s.tid as s_tid from (select tid, pid, sid, ship, regexp_extract(com, '[0-9]+\\)$') as code from trans_dup) t
+ join (select tid, pid, sid, ship, regexp_extract(com, '[0-9]+\\)$') as code from trans_dup) s on t.sid = s.sid and t.ship = s.ship and t.code = s.code where t.tid < s.tid and t.pid <> s.pid"""
 # sample rules -------------------------------------------------------------------------------------------
 PHI = {
-    "phi_01": register_rule("phi_01", "phi_01: trans_dup(t) & trans_dup(s) & t.sid = s.sid & t.ship = s.ship & same_code(t.com, s.com) -> t.pid = s.pid"),
+    "phi_01": register_rule("phi_01", "phi_01: trans_dup(t) & trans_dup(s) & t.sid = s.sid & t.ship = s.ship & same_code(t.com, s.com) -> t.pid = s.pid", CODES),
     "phi_02": register_rule("phi_02", "phi_02: trans_v(t) & trans_v(s) & t.com = s.com -> t.mfg = s.mfg"),
     "phi_03": register_rule("phi_03", "phi_03: person_v(t) & person_v(s) & t.nation = s.nation & t.eid = s.eid & t.phone_cc = s.phone_cc -> edit(t.home, s.home) >= 0.8"),
     "phi_04": register_rule("phi_04", "phi_04@entity: person_v(t) & person_v(s) & t.status = 'prospect' & s.status = 'active' -> upto[status](t, s)"),

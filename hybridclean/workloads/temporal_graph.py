@@ -15,12 +15,14 @@ def _(spark, d):
     return orders_from_time(fixture(spark, d, "person_v"), fixture(spark, d, "cell_time").where("attr = 'status'"))
 
 
-CHAIN = "select tid as lo, tid + 1 as hi, tid % 3 <> 0 as strict from person_v where tid % 10 < 2 and eid % 2 = 0"
+NEXT = "select event_id as lo, lead(event_id) over (partition by user_id order by event_id) as hi, event_id % 3 <> 0 as strict from {events}"
 
 
-@query("time_closure", with_fixtures(f"with base as ({CHAIN}), r2 as (select a.lo, b.hi, a.strict or b.strict as strict from base a join base b on a.hi = b.lo) select lo, hi, bool_or(strict) as strict from (select * from base union all select * from r2) group by lo, hi", "person_v"))
+@query("time_closure", """with e as (select event_id, user_id, sum(case when event_id % 3 <> 0 then 1 else 0 end) over (partition by user_id order by event_id) - case when event_id % 3 <> 0 then 1 else 0 end as steps from events)
+ select a.event_id as lo, b.event_id as hi, b.steps > a.steps as strict from e a join e b on a.user_id = b.user_id and a.event_id < b.event_id""")
 def _(spark, d):
-    return close_orders(fixture(spark, d, "person_v").where("tid % 10 < 2 and eid % 2 = 0").selectExpr("tid as lo", "tid + 1 as hi", "tid % 3 <> 0 as strict"))
+    """Closure of each user's chain of events, from its steps alone."""
+    return close_orders(spark.sql(NEXT, events=fixture(spark, d, "events")).where("hi is not null"))
 
 
 @query("time_conflicts", with_fixtures("with p as (select lo, hi, strict from stamped union all select hi, lo, false from stamped where strict and lo % 7 = 3) select distinct a.lo as a, a.hi as b from p a join p b on a.lo = b.hi and a.hi = b.lo and a.lo < a.hi and (a.strict or b.strict)", "stamped"))
