@@ -7,7 +7,7 @@ Comparison with null is not satisfied; a valuation of a row with itself does not
 
 from __future__ import annotations
 
-from dataclasses import dataclass, field
+from dataclasses import dataclass, field, replace
 from functools import reduce
 
 from pyspark.sql import Column, DataFrame
@@ -50,6 +50,7 @@ class Database:
     vertices: DataFrame | None = None  # vid, vlabel
     strengths: dict[str, DataFrame] = field(default_factory=dict)  # attr -> (tid, value, strength)
     predictions: dict[str, DataFrame] = field(default_factory=dict)  # attr -> (tid, value)
+    by_var: dict[str, DataFrame] = field(default_factory=dict)  # rows that one variable of a rule reads instead of its relation
 
     def schemas(self) -> dict[str, dict[str, str]]:
         return {n: dict(d.dtypes) for n, d in self.relations.items()}
@@ -108,7 +109,7 @@ def order_predicates(body) -> list:
 
 def side(db: Database, rule: HybridRule, var: str) -> DataFrame:
     """Rows of one variable with the filters that concern it alone, columns prefixed."""
-    df = db.relations[rule.variables()[var]]
+    df = db.by_var.get(var, db.relations[rule.variables()[var]])
     df = df.select(*(F.col(c).alias(f"{var}__{c}") for c in df.columns))
     own = [condition(p) for p in order_predicates(rule.body) if isinstance(p, Const | IsNull) and p.var == var]
     return df.where(reduce(Column.__and__, own)) if own else df
@@ -378,3 +379,75 @@ def to_sql(rule: HybridRule, engine: str = "spark", tables: dict[str, str] | Non
         body.append(f"{names[0]}.tid < {names[1]}.tid")
     what = select or ", ".join(f"{v}.tid as {v}_tid" for v in names)
     return f"select {what} from {', '.join(f'{tables.get(r, r)} {v}' for v, r in rels.items())} where {' and '.join([*body, f'not coalesce({sql_condition(rule.head, engine, tables)}, false)'])}"
+
+
+# ------------------------------------------------------------------------------------------ corrections by groups
+
+
+def majority_values(df: DataFrame, xs: list[str], b: str) -> DataFrame:
+    """(X, __top) the most frequent value of each group that has one; groups with a tie have none. Counts only, no pairs."""
+    known = df.where(F.col(b).isNotNull())
+    for x in xs:
+        known = known.where(F.col(x).isNotNull())
+    per = known.groupBy(*xs, b).agg(F.count("*").alias("n"))
+    best = per.groupBy(*xs).agg(F.max(F.struct("n", b)).alias("m"), F.max("n").alias("most"))
+    tied = per.join(best.select(*xs, "most"), xs).where("n = most").groupBy(*xs).agg(F.count("*").alias("tops")).where("tops = 1")
+    return best.join(tied, xs).select(*xs, F.col(f"m.{b}").alias("__top"))
+
+
+def majority_fixes(df: DataFrame, xs: list[str], b: str) -> DataFrame:
+    """(tid, value) of cells that are null or differ from the only most frequent value of their group."""
+    met = df.join(majority_values(df, xs, b), xs)
+    return met.where(~F.col(b).eqNullSafe(F.col("__top"))).select("tid", F.col("__top").cast("string").alias("value"))
+
+
+# ------------------------------------------------------------------------------------------ updates
+
+
+def _touching(db: Database, changed: dict[str, DataFrame], rule: HybridRule) -> DataFrame:
+    """Violations with a changed row at one variable at least: the first such variable reads the changed rows, those before it the others."""
+    rels = list(rule.variables().items())
+    out = None
+    for i, (var, rel) in enumerate(rels):
+        if rel not in changed:
+            continue
+        by_var = {v: db.relations[r].join(changed[r].select("tid"), "tid", "left_anti") for v, r in rels[:i] if r in changed}
+        by_var[var] = changed[rel]
+        found = detect(replace(db, by_var=by_var), rule)
+        out = found if out is None else out.unionByName(found)
+    if out is None:
+        raise ValueError("no relation of the rule has changed")
+    return out
+
+
+def apply_update(df: DataFrame, inserted: DataFrame | None, deleted: DataFrame | None) -> DataFrame:
+    """The relation after an update; an inserted row replaces one of the same tid."""
+    gone = None
+    for x in (inserted, deleted):
+        if x is not None:
+            gone = x.select("tid") if gone is None else gone.unionByName(x.select("tid"))
+    out = df if gone is None else df.join(gone.distinct(), "tid", "left_anti")
+    return out if inserted is None else out.unionByName(inserted.select(*df.columns))
+
+
+def detect_incremental(db: Database, rule: HybridRule, inserted: dict[str, DataFrame] | None = None, deleted: dict[str, DataFrame] | None = None) -> DataFrame:
+    """(sign, rule, kind, tids, attr, found, expected): violations that an update brings (+) and takes away (-), of any rule.
+
+    Rows inserted with the tid of an old row replace it, so an update is both. Only joins with changed rows are made.
+    """
+    inserted, deleted = inserted or {}, deleted or {}
+    rels = set(rule.variables().values())
+    after, came, went = dict(db.relations), {}, {}
+    for rel in rels & {*inserted, *deleted}:
+        i, d = inserted.get(rel), deleted.get(rel)
+        after[rel] = apply_update(db.relations[rel], i, d)
+        gone = [x.select("tid") for x in (i, d) if x is not None]
+        went[rel] = db.relations[rel].join(reduce(DataFrame.unionByName, gone).distinct(), "tid", "left_semi")
+        if i is not None:
+            came[rel] = i.select(*db.relations[rel].columns)
+    parts = []
+    if came:
+        parts.append(_touching(replace(db, relations=after), came, rule).withColumn("sign", F.lit("+")))
+    if went:
+        parts.append(_touching(db, went, rule).withColumn("sign", F.lit("-")))
+    return reduce(DataFrame.unionByName, parts)

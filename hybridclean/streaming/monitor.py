@@ -13,8 +13,11 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..catalog import query
+from ..fixtures import fixture, with_fixtures
 from ..operators.relational import scratch
-from ..session import table
+from ..rules.ast import HybridRule, parse_rule
+from ..rules.engine import Database, detect_incremental, to_sql
+from ..session import stored, table
 
 
 def events_stream(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -97,3 +100,48 @@ def _(spark, d):
 
     told = events_stream(spark, d).select("user_id", "event_id").groupBy("user_id").applyInPandasWithState(count, "user_id bigint, n bigint", "n bigint", "append", GroupStateTimeout.NoTimeout)
     return drained(told).groupBy("user_id").agg(F.max("n").alias("n"))
+
+
+def detect_stream(stream: DataFrame, db: Database, rel: str, rule: HybridRule) -> DataFrame:
+    """Violations that the rows of a stream of one relation bring, as signed rows: each batch is an update to all that came before.
+
+    What came before is the relation in `db` and the earlier batches, kept next to the checkpoints. A batch that is run again
+    overwrites its own folders, so nothing is told twice.
+    """
+    spark = stream.sparkSession
+    path = scratch(spark)
+    before = db.relations[rel]
+
+    def put(batch: DataFrame, number: int) -> None:
+        rows = batch.select(*before.columns)
+        rows.write.mode("overwrite").parquet(f"{path}/seen/batch={number}")
+        now = spark.read.schema(before.schema).parquet(f"{path}/seen/batch={number}")
+        earlier = before
+        for i in range(number):
+            earlier = earlier.unionByName(spark.read.schema(before.schema).parquet(f"{path}/seen/batch={i}"))
+        known = Database(dict(db.relations) | {rel: earlier}, db.orders, db.ranked, db.matches, db.edges, db.vertices, db.strengths, db.predictions)
+        detect_incremental(known, rule, inserted={rel: now}).write.mode("overwrite").parquet(f"{path}/out/batch={number}")
+
+    run = stream.writeStream.option("checkpointLocation", f"{path}/state").trigger(availableNow=True).foreachBatch(put).start()
+    run.awaitTermination()
+    return spark.read.parquet(f"{path}/out").drop("batch")
+
+
+WATCHED = parse_rule("stream_fd: person_v(t) & person_v(s) & t.eid = s.eid & t.status = s.status -> t.home = s.home")
+
+
+@query("det_stream_rule", with_fixtures(to_sql(WATCHED, "duck"), "person_v"))
+def _(spark, d):
+    """Persons come in batches of a file each; violations told by the stream, those taken back left out, are those of the whole."""
+    people = fixture(spark, d, "person_v")
+    kept = stored(people.repartition(3, "tid"))
+    stream = spark.readStream.schema(people.schema).option("maxFilesPerTrigger", 1).parquet(kept.stored_at)
+    told = detect_stream(stream, Database({"person_v": people.where("false")}), "person_v", WATCHED)
+    return told.groupBy("tids").agg(F.sum(F.expr("case when sign = '+' then 1 else -1 end")).alias("n")).where("n > 0").select(F.col("tids")[0].alias("t_tid"), F.col("tids")[1].alias("s_tid"))
+
+
+@query("op_stream_late", "select date_trunc('hour', ts) as slot, count(*) as n from events where event_id <= (select max(event_id) from events) group by 1")
+def _(spark, d):
+    """Late rows: the stream comes in one file and nothing is later than its watermark, so none may be dropped."""
+    w = events_stream(spark, d).withWatermark("ts", "10 minutes").groupBy(F.window("ts", "1 hour").alias("w")).agg(F.count("*").alias("n"))
+    return drained(w, "complete").select(F.col("w.start").cast("timestamp_ntz").alias("slot"), "n")

@@ -121,22 +121,6 @@ def _(spark, d):
     return fixture(spark, d, "part").select("p_partkey", F.upper(F.trim(F.regexp_replace("p_name", "[^a-z]+", " "))).alias("name"))
 
 
-@query("store_ring")
-def _(spark, d):
-    """Share of keys that move when a ring of four nodes, 64 points each, gains a fifth (about a fifth is the least possible)."""
-    def ring(nodes):
-        points = spark.range(nodes * 64).select(F.concat(F.lit("n"), (F.col("id") % nodes).cast("string"), F.lit("#"), F.floor(F.col("id") / nodes).cast("string")).alias("p"), (F.col("id") % nodes).alias("node"))
-        return points.select(F.crc32("p").alias("at"), "node").agg(F.array_sort(F.collect_list(F.struct("at", "node"))).alias("ring"))
-
-    def assigned(nodes):
-        keys = fixture(spark, d, "customer").select("c_custkey", F.crc32(F.col("c_custkey").cast("string")).alias("h")).crossJoin(F.broadcast(ring(nodes)))
-        after = F.expr("filter(ring, r -> r.at >= h)")
-        return keys.select("c_custkey", F.coalesce(F.get(after, 0)["node"], F.get("ring", 0)["node"]).alias("node"))
-
-    both = assigned(4).withColumnRenamed("node", "a").join(assigned(5).withColumnRenamed("node", "b"), "c_custkey")
-    return both.agg(F.round(F.avg(F.expr("cast(a <> b as int)")), 3).alias("moved"))
-
-
 DIMENSIONS = """select 'completeness' as dimension, round(avg(case when region is not null then 1.0 else 0.0 end), 6) as score from person_v
  union all select 'uniqueness', round(count(distinct tid) * 1.0 / count(*), 6) from person_v
  union all select 'range', round(avg(case when phone_cc between 10 and 34 then 1.0 else 0.0 end), 6) from person_v
