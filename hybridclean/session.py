@@ -10,6 +10,8 @@ from pathlib import Path
 
 from pyspark.sql import DataFrame, SparkSession
 
+#: Checkpoints after which shuffles and plans that are done with are released.
+CUTS_TO_RELEASE = 8
 ROOT = Path(__file__).resolve().parent
 
 
@@ -46,9 +48,14 @@ def shared_folder(spark: SparkSession) -> str:
 
 
 def cut_lineage(df: DataFrame) -> DataFrame:
-    """Reliable checkpoint in the shared folder."""
+    """Reliable checkpoint in the shared folder; every few of them the driver drops what earlier ones left on its heap."""
     shared_folder(df.sparkSession)
-    return df.checkpoint(eager=True)
+    context = df.sparkSession.sparkContext
+    context._hybridclean_cuts = getattr(context, "_hybridclean_cuts", 0) + 1
+    out = df.checkpoint(eager=True)
+    if context._hybridclean_cuts % CUTS_TO_RELEASE == 0:
+        release(df.sparkSession)
+    return out
 
 
 def release(spark: SparkSession) -> None:
