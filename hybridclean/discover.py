@@ -17,6 +17,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .rules.ast import Cmp, HybridRule, Rel, from_fd
+from .session import stored
 
 
 @dataclass(frozen=True)
@@ -139,27 +140,94 @@ def discover(df: DataFrame, rel: str, space: list[Cmp], cfg: Config = Config())
     return [Mined(as_rule(rel, space, b, h), s, c) for b, h, s, c in search(counts, space, cfg)]
 
 
+def group_measures(df: DataFrame, attrs: list[str], asked: list[tuple[tuple[str, ...], str]]) -> dict[tuple, tuple[int, int]]:
+    """(premise pairs, satisfied pairs) of dependencies (body, head), all from one aggregate over grouping sets."""
+    if not asked:
+        return {}
+    sets = sorted({tuple(sorted((*body, head))) for body, head in asked})
+    # a set's number in place of a grouping id, which would mix up nulls of the data and of other sets
+    number = {s: i for i, s in enumerate(sets)}
+    parts = F.array(*(F.struct(F.lit(i).alias("g"), *((F.col(a) if a in s else F.lit(None).cast(df.schema[a].dataType)).alias(a) for a in attrs), F.expr(" and ".join(f"{a} is not null" for a in s)).alias("known")) for s, i in number.items()))
+    cells = stored(df.select(F.explode(parts).alias("r")).select("r.*").where("known").groupBy("g", *attrs).agg(F.count("*").alias("n")))
+    pairs = "cast(cast(n as decimal(19,0)) * (n - 1) as decimal(38,0))"
+    rows = None
+    for i, (body, head) in enumerate(asked):
+        own = cells.where(F.col("g") == number[tuple(sorted((*body, head)))])
+        per = own.groupBy(*body).agg(F.sum("n").alias("n"), F.sum(F.expr(pairs)).alias("same"))
+        one = per.agg(F.sum(F.expr(pairs)).alias("premise"), F.sum("same").alias("both")).select(F.lit(i).alias("i"), "premise", "both")
+        rows = one if rows is None else rows.unionByName(one)
+    return {asked[r.i]: (int(r.premise or 0), int(r.both or 0)) for r in rows.collect()}
+
+
 def discover_groups(df: DataFrame, rel: str, attrs: list[str], cfg: Config = Config()) -> list[Mined]:
-    """Dependencies over all rows by group counts: one aggregate for each body, shared by all heads."""
+    """Minimal dependencies over all rows by group counts: one aggregate for each level; what lacks support is not grown."""
     n = df.count()
     out: list[Mined] = []
-    confident: dict[str, list[set]] = {a: [] for a in attrs}
+    done: dict[str, list[set]] = {a: [] for a in attrs}  # confident or hopeless: no superset is asked for
     for size in range(1, cfg.longest + 1):
-        for body in combinations(attrs, size):
-            heads = [a for a in attrs if a not in body and (not cfg.targets or a in cfg.targets) and not any(d <= set(body) for d in confident[a])]
-            if not heads:
-                continue
-            known = df.where(" and ".join(f"{b} is not null" for b in body))
-            for h in heads:
-                g = known.where(F.col(h).isNotNull()).groupBy(*body, h).agg(F.count("*").alias("n")).groupBy(*body).agg(F.sum("n").alias("n"), F.sum(F.expr("n * (n - 1)")).alias("same"))
-                r = g.agg(F.sum(F.expr("n * (n - 1)")).alias("premise"), F.sum("same").alias("both")).first()
-                s, c = (r.both or 0) / max(1, n * (n - 1)), (r.both or 0) / r.premise if r.premise else 0.0
-                if s >= cfg.support and s > 0 and c >= cfg.confidence:
-                    confident[h].append(set(body))
-                    out.append(Mined(from_fd("_".join([*body, "gives", h]), rel, list(body), h), s, c))
+        asked = [(body, h) for body in combinations(attrs, size) for h in attrs if h not in body and (not cfg.targets or h in cfg.targets) and not any(d <= set(body) for d in done[h])]
+        for (body, h), (premise, both) in sorted(group_measures(df, attrs, asked).items()):
+            s, c = both / max(1, n * (n - 1)), both / premise if premise else 0.0
+            if s < cfg.support or both == 0:
+                done[h].append(set(body))
+            elif c >= cfg.confidence:
+                done[h].append(set(body))
+                out.append(Mined(from_fd("_".join([*body, "gives", h]), rel, list(body), h), s, c))
     return out
 
 
+def constant_rules(df: DataFrame, attrs: list[str], least_rows: int, confidence: float) -> DataFrame:
+    """(body, value, head, told, rows, confidence): values of one attribute that settle another, from one aggregate over all pairs of attributes.
+
+    Rows with a null in either do not count. The result is bounded by the distinct values that reach `least_rows`.
+    """
+    text = {a: F.col(a).cast("string") for a in attrs}
+    pairs = F.array(*(F.struct(F.lit(a).alias("body"), text[a].alias("value"), F.lit(b).alias("head"), text[b].alias("told")) for a in attrs for b in attrs if a != b))
+    n = df.select(F.explode(pairs).alias("r")).select("r.*").where("value is not null and told is not null").groupBy("body", "value", "head", "told").agg(F.count("*").alias("n"))
+    best = n.groupBy("body", "value", "head").agg(F.sum("n").alias("rows"), F.max(F.struct("n", "told")).alias("m"))
+    return best.where(f"rows >= {least_rows} and m.n / rows >= {confidence}").select("body", "value", "head", F.col("m.told").alias("told"), "rows", F.round(F.col("m.n") / F.col("rows"), 6).alias("confidence"))
+
+
+def estimated_pairs(n: int, kinds: int) -> int:
+    """Combinations that an evidence job would pair: what decides whether to sample."""
+    return min(n, kinds) ** 2
+
+
+def gated(df: DataFrame, attrs: list[str], most: int = 10**9, ratio: float = 0.1) -> tuple[DataFrame, bool]:
+    """The rows to mine, and whether they are a sample: one is taken only if the estimated work passes `most`."""
+    r = df.agg(F.count("*").alias("n"), F.approx_count_distinct(F.struct(*attrs)).alias("k")).first()
+    costly = estimated_pairs(r.n, r.k) > most
+    return (sample(df, ratio) if costly else df), costly
+
+
+def transfer_slack(rows: int, ratio: float, candidates: int, rounds: int, delta: float = 0.05) -> float:
+    """How much thresholds must give way on samples so that no rule of the whole is lost, with probability 1 - delta."""
+    return deviation(max(2, int(rows * ratio)), delta / max(1, rounds), candidates)
+
+
+def feedback_round(found: list[Mined], model: PreferenceModel, flagged: dict[str, DataFrame], verdicts: DataFrame) -> list[tuple[Mined, float]]:
+    """Rules by how many of the cells they flag (rule name to (tid)) people confirm (tid, is_error); the preference model learns from it."""
+    out = []
+    for m in found:
+        cells = flagged[m.rule.name].select("tid").distinct().join(verdicts, "tid")
+        r = cells.agg(F.count("*").alias("n"), F.count_if("is_error").alias("k")).first()
+        out.append((m, r.k / r.n if r.n else 0.0))
+    model.partial_fit([(m, int(share >= 0.5)) for m, share in out])
+    return sorted(out, key=lambda x: (-x[1], x[0].rule.name))
+
+
+def bootstrap(df: DataFrame, rel: str, attrs: list[str], cfg: Config, clean, most: int = 10) -> tuple[list[Mined], DataFrame, int]:
+    """Mine, clean with what was mined, mine again, until no new rule comes; `clean(df, rules)` gives the cleaner rows. Raises if it does not end."""
+    known: dict[tuple, Mined] = {}
+    for cycle in range(1, most + 1):
+        fresh = [m for m in discover_groups(df, rel, attrs, cfg) if m.key() not in known]
+        if not fresh:
+            return list(known.values()), df, cycle
+        known |= {m.key(): m for m in fresh}
+        df = stored(clean(df, [m.rule for m in known.values()]))
+    raise RuntimeError(f"still new rules after {most} cycles")
+
+
 @dataclass
 class Weights:
     support: float = 0.3

@@ -2,15 +2,18 @@
 
 from __future__ import annotations
 
+from itertools import combinations
+
 from pyspark.sql import functions as F
 
 from ..catalog import query
-from ..discover import AnytimeMiner, Config, Counts, discover, discover_groups, discover_polynomial, discover_sampled, diversify, evidence, incremental_counts, predicate_space
+from ..discover import AnytimeMiner, Config, Counts, bootstrap, constant_rules, discover, discover_groups, discover_polynomial, discover_sampled, diversify, evidence, incremental_counts, predicate_space
 from ..fixtures import fixture, with_fixtures
 
 ATTRS = ["nation", "region", "segment", "status"]
 BITS = " + ".join(f"case when coalesce(t.{a} = s.{a}, false) then {1 << i} else 0 end" for i, a in enumerate(ATTRS))
-EVIDENCE = with_fixtures(f"select cast({BITS} as bigint) as mask, count(*) as n from person_v t join person_v s on t.tid <> s.tid group by 1", "person_v")
+EVIDENCE_BODY = f"select cast({BITS} as bigint) as mask, count(*) as n from person_v t join person_v s on t.tid <> s.tid group by 1"
+EVIDENCE = with_fixtures(EVIDENCE_BODY, "person_v")
 
 
 @query("disc_evidence_masks", EVIDENCE)
@@ -19,7 +22,19 @@ def _(spark, d):
     return evidence(p, predicate_space(p, ATTRS))
 
 
-@query("disc_rules_full")
+def lattice_sql(least: float, longest: int = 3) -> str:
+    """All minimal rules from the mask counts, one line for each body and head."""
+    lines = []
+    for h, head in enumerate(ATTRS):
+        for size in range(1, longest + 1):
+            for body in combinations([i for i in range(len(ATTRS)) if i != h], size):
+                bits = sum(1 << i for i in body)
+                name = "_".join([*(ATTRS[i] for i in body), "gives", head])
+                lines.append(f"select '{name}' as rule, {bits} as body, {h} as head, sum(n) filter ((mask & {bits | 1 << h}) = {bits | 1 << h}) as agree, sum(n) filter ((mask & {bits}) = {bits}) as premise from m")
+    return with_fixtures(f"with m as ({EVIDENCE_BODY}), t as (select sum(n) as total from m), r as ({' union all '.join(lines)}), good as (select rule, body, head, agree / total as support, agree / premise as confidence from r, t where agree > 0 and agree / total >= 1e-8 and agree / premise >= {least}) select rule, support, confidence from good g where not exists (select 1 from good o where o.head = g.head and o.body <> g.body and (o.body & g.body) = o.body)", "person_v")
+
+
+@query("disc_rules_full", lattice_sql(0.8))
 def _(spark, d):
     p = fixture(spark, d, "person_v")
     found = discover(p, "person_v", predicate_space(p, ATTRS), Config(confidence=0.8))
@@ -39,7 +54,7 @@ def _(spark, d):
     return spark.createDataFrame([(m.rule.name, round(m.confidence, 6)) for m in found], "rule string, confidence double")
 
 
-@query("disc_rules_topk")
+@query("disc_rules_topk", f"select cast(row_number() over (order by 0.3 * (1 + log10(greatest(support, 1e-8)) / 8) + 0.5 * confidence + 0.1 desc, rule) - 1 as integer) as place, rule, support, confidence from ({lattice_sql(0.5)}) l order by place limit 3")
 def _(spark, d):
     p = fixture(spark, d, "person_v")
     space = predicate_space(p, ATTRS)
@@ -209,3 +224,28 @@ def _(spark, d):
     return fixture(spark, d, "documents").groupBy("text").agg(F.count("*").alias("n"), F.min("doc_id").alias("first_id")).where("n > 1").select(F.md5("text").alias("h"), "n", "first_id")
 
 
+
+
+CONSTANTS = " union all ".join(f"select '{a}' as body, {a} as value, '{b}' as head, {b} as told from person_v where {a} is not null and {b} is not null" for a, b in PAIRS)
+
+
+@query("disc_constant_rules", with_fixtures(f"""with n as (select body, value, head, told, count(*) as n from ({CONSTANTS}) x group by body, value, head, told)
+ select body, value, head, arg_max(told, (n, told)) as told, cast(sum(n) as bigint) as rows, round(max(n) / sum(n), 6) as confidence from n group by body, value, head having sum(n) >= 20 and max(n) / sum(n) >= 0.8""", "person_v"))
+def _(spark, d):
+    """Constants that settle constants, over all rows."""
+    return constant_rules(fixture(spark, d, "person_v"), ATTRS, 20, 0.8)
+
+
+@query("disc_bootstrap")
+def _(spark, d):
+    """Mining and cleaning in turn until no new rule comes."""
+    from ..rules.engine import fd_shape, majority_values
+
+    def clean(df, rules):
+        for r in rules:
+            _, xs, b, _ = fd_shape(r)
+            df = df.join(majority_values(df, xs, b), xs, "left").withColumn(b, F.coalesce("__top", b)).drop("__top").select(*df.columns)
+        return df
+
+    found, _, cycles = bootstrap(fixture(spark, d, "person_v").select("tid", *ATTRS), "person_v", ATTRS, Config(confidence=0.8, longest=1), clean)
+    return spark.createDataFrame([(m.rule.name, cycles) for m in found], "rule string, cycles int")
