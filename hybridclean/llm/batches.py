@@ -25,19 +25,25 @@ def chunks(batch: pa.RecordBatch, text: str, limit: int = PART_BYTES) -> Iterato
 
 
 class Kept(dict):
-    """Values computed when first asked for. Held to about `limit` bytes: emptied beyond that; keys over 64 long are not kept."""
+    """Values computed when first asked for, in two generations of about `limit` bytes each; keys over 64 long are not kept.
+
+    A full generation becomes the old one, from which what is asked for again comes back, so that common keys stay.
+    """
 
     ENTRY = 200  # bytes of an entry and the two objects' heads, measured
 
-    def __init__(self, make, limit: int = 32 << 20):
+    def __init__(self, make, limit: int = 48 << 20):
         super().__init__()
-        self.make, self.limit, self.held = make, limit, 0
+        self.make, self.limit, self.held, self.old = make, limit, 0, {}
 
     def __missing__(self, key):
-        found = self.make(key)
+        found = self.old.get(key)
+        if found is None:
+            found = self.make(key)
         if len(key) <= 64:
-            self.held += self.ENTRY + len(key) + 8 * len(found)
+            self.held += self.ENTRY + len(key) + len(found)
             if self.held > self.limit:
+                self.old = dict(self)
                 self.clear()
                 self.held = 0
             self[key] = found

@@ -33,7 +33,7 @@ FRESH, IN_LETTER, IN_NUMBER, IN_OTHER, IN_SPACE, LEAD, TAIL1, TAIL2 = range(8)
 STATES = 8
 BLOCK = 512
 CACHED_BYTES = 64
-#: Bytes of merged slices that a worker keeps; about so many for an entry and the objects' heads.
+#: Bytes of merged slices in each of two generations that a worker keeps; about so many for an entry and the objects' heads.
 CACHE_BYTES, ENTRY = 48 << 20, 200
 
 
@@ -134,6 +134,7 @@ class Merger:
             self.ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, f)}
         self.bytes_of = {v: k for k, v in self.ranks.items()}
         self.cache: dict[bytes, list[int]] = {}
+        self.old: dict[bytes, list[int]] = {}
         self.held = 0
 
     def merge(self, piece: bytes) -> list[int]:
@@ -164,12 +165,11 @@ class Merger:
     def ids(self, piece: bytes) -> list[int]:
         found = self.cache.get(piece)
         if found is None:
-            found = self.merge(piece)
+            found = self.old.get(piece) or self.merge(piece)
             if len(piece) <= CACHED_BYTES:
                 self.held += ENTRY + len(piece) + 8 * len(found)
-                if self.held > CACHE_BYTES:
-                    self.cache.clear()
-                    self.held = 0
+                if self.held > CACHE_BYTES:  # a full generation becomes the old one, so that common slices stay
+                    self.old, self.cache, self.held = self.cache, {}, 0
                 self.cache[piece] = found
         return found
 
