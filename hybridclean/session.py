@@ -61,9 +61,10 @@ def cut_lineage(df: DataFrame) -> DataFrame:
 def release(spark: SparkSession) -> None:
     """Have the driver collect the handles of shuffles that are done with, upon which executors delete their files.
 
-    A driver whose heap fills slowly would keep them all until the end.
+    A driver whose heap fills slowly would keep them all until the end. In one process with its executors it has nothing to tell them.
     """
-    spark.sparkContext._jvm.System.gc()
+    if not spark.sparkContext.master.startswith("local["):
+        spark.sparkContext._jvm.System.gc()
 
 
 def stored(df: DataFrame) -> DataFrame:
