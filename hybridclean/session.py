@@ -65,6 +65,32 @@ def release(spark: SparkSession) -> None:
     """
     if not spark.sparkContext.master.startswith("local["):
         spark.sparkContext._jvm.System.gc()
+        trim_driver(spark)
+
+
+def trim_driver(spark: SparkSession) -> None:
+    """Give back to the system what the C allocator of the driver's JVM holds free: many small jobs leave it in pieces.
+
+    Java virtual machines that do not offer this diagnostic command are left as they are.
+    """
+    context = spark.sparkContext
+    jvm, array = context._jvm, context._gateway.new_array
+    if not hasattr(context, "_hybridclean_trim"):
+        # the server's own class is closed to callers, so its methods are taken from the public interface
+        server = jvm.java.lang.management.ManagementFactory.getPlatformMBeanServer()
+        commands = jvm.javax.management.ObjectName("com.sun.management:type=DiagnosticCommand")
+        methods = {m.getName(): m for m in jvm.java.lang.Class.forName("javax.management.MBeanServer").getMethods()}
+
+        def call(name, *values):
+            given = array(jvm.java.lang.Object, len(values))
+            for i, v in enumerate(values):
+                given[i] = v
+            return methods[name].invoke(server, given)
+
+        known = {o.getName() for o in call("getMBeanInfo", commands).getOperations()} if call("isRegistered", commands) else set()
+        nothing, no_types = array(jvm.java.lang.Object, 0), array(jvm.java.lang.String, 0)
+        context._hybridclean_trim = (lambda: call("invoke", commands, "systemTrimNativeHeap", nothing, no_types)) if "systemTrimNativeHeap" in known else lambda: None
+    context._hybridclean_trim()
 
 
 def stored(df: DataFrame) -> DataFrame:
