@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .session import cut_lineage
+from .session import cut_lineage, short_plans
 
 
 def entity_closure(edges: DataFrame, src: str = "src", dst: str = "dst", max_rounds: int = 60) -> DataFrame:
@@ -21,7 +21,8 @@ def entity_closure(edges: DataFrame, src: str = "src", dst: str = "dst", max_rou
     now = cut_lineage(now.select(F.greatest("a", "b").alias("v"), F.least("a", "b").alias("u")).distinct())
     seen = None
     for _ in range(max_rounds):
-        total = now.agg(F.count("*"), F.sum(F.xxhash64("v", "u").cast("decimal(38,0)"))).first()
+        with short_plans(edges.sparkSession):
+            total = now.agg(F.count("*"), F.sum(F.xxhash64("v", "u").cast("decimal(38,0)"))).first()
         if total == seen or total[0] == 0:
             break
         seen = total

@@ -6,12 +6,16 @@ import os
 import tempfile
 import uuid
 import zipfile
+from collections.abc import Iterator
+from contextlib import contextmanager
 from pathlib import Path
 
 from pyspark.sql import DataFrame, SparkSession
 
 #: Checkpoints after which shuffles and plans that are done with are released.
 CUTS_TO_RELEASE = 8
+#: Runtime settings for the driver's record of a job: plans without the list of all expressions, and cut at so many characters.
+SHORT_PLANS = {"spark.sql.ui.explainMode": "simple", "spark.sql.maxPlanStringLength": "4096"}
 ROOT = Path(__file__).resolve().parent
 
 
@@ -47,12 +51,26 @@ def shared_folder(spark: SparkSession) -> str:
     return context.getCheckpointDir()
 
 
+@contextmanager
+def short_plans(spark: SparkSession) -> Iterator[None]:
+    """Jobs run inside leave short plan texts on the driver, which keeps those of a thousand jobs and writes one anew after every stage."""
+    before = {k: spark.conf.get(k, None) for k in SHORT_PLANS}
+    try:
+        for k, v in SHORT_PLANS.items():
+            spark.conf.set(k, v)
+        yield
+    finally:
+        for k, v in before.items():
+            spark.conf.unset(k) if v is None else spark.conf.set(k, v)
+
+
 def cut_lineage(df: DataFrame) -> DataFrame:
     """Reliable checkpoint in the shared folder; every few of them the driver drops what earlier ones left on its heap."""
     shared_folder(df.sparkSession)
     context = df.sparkSession.sparkContext
     context._hybridclean_cuts = getattr(context, "_hybridclean_cuts", 0) + 1
-    out = df.checkpoint(eager=True)
+    with short_plans(df.sparkSession):
+        out = df.checkpoint(eager=True)
     if context._hybridclean_cuts % CUTS_TO_RELEASE == 0:
         release(df.sparkSession)
     return out
@@ -96,7 +114,8 @@ def trim_driver(spark: SparkSession) -> None:
 def stored(df: DataFrame) -> DataFrame:
     """Cuts lineage by a compressed Parquet table in the shared folder: less disk than a checkpoint, and columns can be pruned."""
     path = f"{shared_folder(df.sparkSession)}/table-{uuid.uuid4().hex}"
-    df.write.option("compression", "zstd").option("parquet.enable.dictionary", "false").parquet(path)
+    with short_plans(df.sparkSession):
+        df.write.option("compression", "zstd").option("parquet.enable.dictionary", "false").parquet(path)
     release(df.sparkSession)
     kept = df.sparkSession.read.schema(df.schema).parquet(path)
     kept.stored_at = path
