@@ -69,3 +69,16 @@ def test_blocks_that_tell_nothing_apart_are_refused(spark):
     with pytest.raises(ValueError):
         models.candidate_pairs(rows, "id")
     assert models.label_vote(spark.createDataFrame([(1, 1), (1, 0), (2, 1)], "tid int, label int")).collect()[0].tid == 2
+
+
+def test_short_plans_are_put_back_even_after_an_error(spark):
+    from hybridclean.session import SHORT_PLANS, short_plans
+
+    before = {k: spark.conf.get(k) for k in SHORT_PLANS}
+    try:
+        with short_plans(spark):
+            assert {k: spark.conf.get(k) for k in SHORT_PLANS} == SHORT_PLANS
+            raise ValueError
+    except ValueError:
+        pass
+    assert {k: spark.conf.get(k) for k in SHORT_PLANS} == before
