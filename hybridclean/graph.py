@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 
@@ -28,40 +28,65 @@ def learn_paths(df: DataFrame, attr: str, edges: DataFrame, vertices: DataFrame,
     return out.withColumn("score", F.round(F.col("agree") / F.col("walks"), 6))
 
 
+def tokens(c: Column) -> Column:
+    return F.array_distinct(F.split(F.lower(c), "[ #]+"))
+
+
 def her_text(df: DataFrame, name: str, vertices: DataFrame, threshold: float = 0.5) -> DataFrame:
     """(tid, vid, score): token-blocked matches by Jaccard similarity of name and label tokens."""
-    def tokens(c):
-        return F.array_distinct(F.split(F.lower(c), "[ #]+"))
-
     a = df.where(F.col(name).isNotNull()).select("tid", tokens(F.col(name)).alias("ta"))
-    b = vertices.select("vid", tokens(F.col("vlabel")).alias("tb"))
-    met = a.withColumn("token", F.explode("ta")).join(b.withColumn("token", F.explode("tb")), "token").dropDuplicates(["tid", "vid"])
+    b = vertices.where("vlabel is not null").select("vid", tokens(F.col("vlabel")).alias("tb"))
+    # sets as similar share one of their rarest tokens, of each as many as could be missing in the other and one more
+    often = a.select(F.explode("ta").alias("token")).unionByName(b.select(F.explode("tb").alias("token"))).groupBy("token").agg(F.count("*").alias("n"))
+    least = F.ceil((threshold - 1e-6) * F.col("size"))
+
+    def filed(rows, id, words):
+        told = rows.select(id, F.size(words).alias("size"), F.explode(words).alias("token")).join(often, "token")
+        place = F.row_number().over(Window.partitionBy(id).orderBy("n", "token"))
+        return told.withColumn("__p", place).where(F.col("__p") <= F.col("size") - least + 1).select(id, "token")
+
+    pairs = filed(a, "tid", "ta").join(filed(b, "vid", "tb"), "token").select("tid", "vid").distinct()
+    return token_scores(pairs.join(a, "tid").join(b, "vid")).where(F.col("score") >= threshold)
+
+
+def token_scores(met: DataFrame) -> DataFrame:
+    """(tid, vid, score) of pairs with their tokens `ta` and `tb`."""
     score = F.size(F.array_intersect("ta", "tb")) / F.size(F.array_union("ta", "tb"))
-    return met.select("tid", "vid", F.round(score, 6).alias("score")).where(F.col("score") >= threshold)
+    return met.select("tid", "vid", F.round(score, 6).alias("score"))
 
 
 def her_simulation(df: DataFrame, name: str, linked: dict[str, str], edges: DataFrame, vertices: DataFrame, rounds: int = 2, threshold: float = 0.5) -> DataFrame:
-    """Text matches re-scored by their neighbours: half label similarity, half the mean agreement of linked attributes; best vertex for each row."""
-    now = her_text(df, name, vertices, threshold / 2)
+    """Text matches re-scored by their neighbours: half label similarity, half the mean agreement of linked attributes; best vertex for each row.
+
+    Without an agreement only labels twice as similar as the threshold pass, so other pairs are formed only where an attribute agrees.
+    """
+    far = her_text(df, name, vertices, 2 * threshold).select("tid", "vid", "score") if 2 * threshold <= 1 else None
+    text = df.where(F.col(name).isNotNull()).select("tid", tokens(F.col(name)).alias("ta"))
+    label = vertices.where("vlabel is not null").select("vid", tokens(F.col("vlabel")).alias("tb"))
     agree = None
-    for attr, label in linked.items():
-        near = edges.where(F.col("elabel") == label).select(F.col("src").alias("vid"), F.col("dst").alias("__d")).join(vertices.select(F.col("vid").alias("__d"), F.col("vlabel").alias("__l")), "__d")
-        got = now.select("tid", "vid").join(near, "vid").join(df.select("tid", F.col(attr).alias("__a")), "tid").groupBy("tid", "vid").agg(F.max(F.expr("cast(coalesce(__a = __l, false) as double)")).alias("s"))
+    for attr, kind in linked.items():
+        near = edges.where(F.col("elabel") == kind).select(F.col("src").alias("vid"), F.col("dst").alias("__d")).join(vertices.select(F.col("vid").alias("__d"), F.col("vlabel").alias("__l")), "__d")
+        x = df.where(F.col(name).isNotNull()).select("tid", F.explode(tokens(F.col(name))).alias("__t"), F.col(attr).alias("__l"))
+        y = near.join(vertices.where("vlabel is not null").select("vid", F.explode(tokens(F.col("vlabel"))).alias("__t")), "vid")
+        got = x.join(y, ["__l", "__t"]).select("tid", "vid", F.lit(1.0).alias("s")).distinct()
         agree = got if agree is None else agree.unionByName(got)
     mean = agree.groupBy("tid", "vid").agg((F.sum("s") / len(linked)).alias("s"))
+    close = token_scores(mean.select("tid", "vid").join(text, "tid").join(label, "vid")).where(F.col("score") >= threshold / 2)
+    now = (close if far is None else close.unionByName(far)).distinct()
     scored = now.join(mean, ["tid", "vid"], "left").select("tid", "vid", (0.5 * F.col("score") + 0.5 * F.coalesce("s", F.lit(0.0))).alias("score")).where(F.col("score") >= threshold)
     w = Window.partitionBy("tid").orderBy(F.desc("score"), "vid")
     return scored.withColumn("__r", F.row_number().over(w)).where("__r = 1").drop("__r")
 
 
-def strengths(df: DataFrame, given: list[str], attr: str, smooth: float = 1.0) -> DataFrame:
+def strengths(df: DataFrame, given: list[str], attr: str, smooth: float = 1.0, rows: DataFrame | None = None) -> DataFrame:
     """(tid, value, strength): smoothed conditional frequency of each co-occurring value given the row's other attributes.
 
     Candidates of a row are the values seen with one of its given values. Counts come from one aggregate for each given attribute.
+    They are those of the whole frame; `rows` are those of its rows that are scored, by default all.
     """
     known = df.where(F.col(attr).isNotNull())
     base = known.groupBy(F.col(attr).alias("value")).agg(F.count("*").alias("n"))
-    rows = df.select("tid", *given)
+    rows = (df if rows is None else rows).select("tid", *given)
     cands, logs = None, {}
     for a in given:
         pair = known.where(F.col(a).isNotNull()).groupBy(a, F.col(attr).alias("value")).agg(F.count("*").alias(f"n_{a}"))
