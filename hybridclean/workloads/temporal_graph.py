@@ -118,8 +118,8 @@ def _(spark, d):
 def _(spark, d):
     """Null nets predicted from discount code and tax; rows, and how many predictions are exact."""
     t = fixture(spark, d, "trans_v")
-    s = strengths(t.select("tid", "com", "tax_pct", F.col("net_m").alias("net")), ["com"], "net")
-    gaps = t.where("net_m is null").select("tid", "true_net_m")
+    gaps = t.where("net_m is null").select("tid", "com", "true_net_m")
+    s = strengths(t.select("tid", "com", "tax_pct", F.col("net_m").alias("net")), ["com"], "net", rows=gaps)
     return predict(s).join(gaps, "tid").agg(F.count("*").alias("filled"), F.count_if(F.expr("value = true_net_m")).alias("exact"))
 
 
