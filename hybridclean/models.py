@@ -100,8 +100,49 @@ def minhash(words: Column, k: int) -> Column:
 
 def minhash_bands(df: DataFrame, id: str, words: Column, bands: int = 8, rows: int = 2) -> DataFrame:
     """(id, block): a block for each band of the signature; sets of similarity s share one with chance 1 - (1 - s^rows)^bands."""
-    sig = df.select(id, minhash(words, bands * rows).alias("__s")).where("__s is not null")
-    return sig.select(id, F.explode(F.array(*(F.concat_ws("/", F.lit(str(i)), *(F.get("__s", i * rows + j).cast("string") for j in range(rows))) for i in range(bands)))).alias("block"))
+    return banded(df.select(id, words.alias("__w")), id, "__w", bands, rows).select(id, F.explode("bands").alias("block"))
+
+
+def banded(df: DataFrame, id: str, words: str, bands: int = 8, rows: int = 2) -> DataFrame:
+    """The rows that have words, with `bands`, the blocks of each; other columns are kept.
+
+    Words, their codes and the signature are each made inside a generator, so that no later use makes them again.
+    """
+    others = [c for c in df.columns if c != words]
+    made = df.select(*others, F.explode(F.array(F.col(words))).alias(words)).where(F.size(words) > 0)
+    coded = made.select(*others, words, F.explode(F.array(token_codes(F.col(words)))).alias("__x"))
+    least = F.array(*(F.expr(f"array_min(transform(__x, v -> ({a}L * v + {b}L) % {PRIME}L))") for a, b in multipliers(bands * rows)))
+    sig = coded.select(*others, words, F.explode(F.array(least)).alias("__s"))
+    return sig.select(*others, words, F.array(*(F.concat_ws("/", F.lit(str(i)), *(F.get("__s", i * rows + j).cast("string") for j in range(rows))) for i in range(bands))).alias("bands"))
+
+
+def count_candidates(rows: DataFrame, id: str, bands: int = 8, parts: int = 8) -> DataFrame:
+    """(candidates): pairs of rows that share a band, counted at the first band they share, so no pair is stored; blocks of any size are dealt in parts."""
+    filed = rows.select(id, "bands", F.posexplode("bands").alias("k", "block"))
+    x = filed.select(F.col(id).alias("a"), F.col("bands").alias("x"), "k", "block", F.pmod(F.xxhash64(id), F.lit(parts)).alias("part"))
+    y = filed.select(F.col(id).alias("b"), F.col("bands").alias("y"), "block", F.explode(F.array(*(F.lit(i).cast("bigint") for i in range(parts)))).alias("part"))
+    earlier = " or ".join(f"(k > {i} and get(x, {i}) = get(y, {i}))" for i in range(bands - 1)) or "false"
+    return x.join(y, ["block", "part"]).where(f"a < b and not ({earlier})").agg(F.count("*").alias("candidates"))
+
+
+def similar_sets(rows: DataFrame, id: str, words: str, threshold: float, *keep: str) -> DataFrame:
+    """(a, b, score, x_<keep>, y_<keep>): all pairs a < b of word sets with a Jaccard similarity of the threshold or more.
+
+    Such sets share a word among the rarest of each, as many as could be missing in the other and one more; a pair is formed at a
+    shared word only if sizes and what follows that word in both allow the similarity. Words of one row alone file nothing.
+    """
+    w = rows.select(id, F.size(words).alias("n"), F.explode(words).alias("w"))
+    rare = w.groupBy("w").agg(F.count("*").alias("df")).where("df > 1")
+    place = F.row_number().over(Window.partitionBy(id).orderBy("df", "w"))
+    ranked = w.join(rare, "w", "left").withColumn("df", F.coalesce("df", F.lit(1).cast("bigint"))).withColumn("p", place)
+    t = f"{threshold - 1e-9!r}D"
+    first = ranked.where(f"p <= n - ceil({t} * n) + 1 and df > 1").select(id, "w", "n", "p")
+    x, y = (first.select(F.col(id).alias(end), "w", F.col("n").alias(f"n_{end}"), F.col("p").alias(f"p_{end}")) for end in ("a", "b"))
+    fits = f"least(n_a, n_b) >= {t} * greatest(n_a, n_b) and (1 + {t}) * (1 + least(n_a - p_a, n_b - p_b)) >= {t} * (n_a + n_b)"
+    pairs = x.join(y, "w").where(f"a < b and {fits}").select("a", "b").distinct()
+    ends = [rows.select(F.col(id).alias(end), F.col(words).alias(f"__{end}"), *(F.col(k).alias(f"{name}_{k}") for k in keep)) for end, name in (("a", "x"), ("b", "y"))]
+    score = F.size(F.array_intersect("__a", "__b")) / F.size(F.array_union("__a", "__b"))
+    return pairs.join(ends[0], "a").join(ends[1], "b").select("a", "b", score.alias("score"), *(f"{name}_{k}" for name in "xy" for k in keep)).where(F.col("score") >= threshold)
 
 
 def plane_sign(i: int, j: int) -> int:

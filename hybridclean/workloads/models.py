@@ -6,8 +6,8 @@ from pyspark.sql import functions as F
 
 from ..catalog import query
 from ..fixtures import fixture, with_fixtures
-from ..measures import blocking_quality
-from ..models import PRIME, block_by, candidate_pairs, hyperplane_bands, label_vote, minhash_bands, multipliers, parse_address, plane_sign, precompute_pairs, purchase_scores, recommender, sku_category, sorted_neighbours, token_jaccard, tokens, train_text_model, uncertain
+from ..models import PRIME, banded, block_by, count_candidates, hyperplane_bands, label_vote, minhash_bands, multipliers, parse_address, plane_sign, purchase_scores, recommender, similar_sets, sku_category, sorted_neighbours, tokens, train_text_model, uncertain
+from ..session import stored
 
 # distinct texts stand for their copies: ids are the least of each text
 TEXTS = "select min(doc_id) as id, text from documents where text is not null group by text"
@@ -30,6 +30,12 @@ def texts(spark, d):
     return fixture(spark, d, "documents").where("text is not null").groupBy("text").agg(F.min("doc_id").alias("id")).select("id", "text")
 
 
+def banded_texts(spark, d):
+    """(id, ws, bands) of distinct texts with words, stored."""
+    words = texts(spark, d).select("id", tokens(F.col("text")).alias("ws"))
+    return stored(banded(words, "id", "ws", BANDS, ROWS))
+
+
 @query("model_minhash_bands", f"with {CANDIDATES} select id, block from bl")
 def _(spark, d):
     return minhash_bands(texts(spark, d), "id", tokens(F.col("text")), BANDS, ROWS)
@@ -38,27 +44,19 @@ def _(spark, d):
 @query("model_pairs_documents", f"with {CANDIDATES} select a, b, round({JACCARD}, 6) as score from c join s x on x.id = a join s y on y.id = b where {JACCARD} >= 0.8")
 def _(spark, d):
     """Near copies among distinct documents: hashing proposes, word sets verify."""
-    t = texts(spark, d)
-    found = candidate_pairs(minhash_bands(t, "id", tokens(F.col("text")), BANDS, ROWS), "id")
-    return precompute_pairs(t, "id", "text", found, token_jaccard, 0.8).select("a", "b", F.round("score", 6).alias("score"))
+    return similar_sets(banded_texts(spark, d), "id", "ws", 0.8, "bands").where(F.arrays_overlap("x_bands", "y_bands")).select("a", "b", F.round("score", 6).alias("score"))
 
 
 @query("model_blocking_quality", f"""with {CANDIDATES}, t as (select x.id as a, y.id as b from s x join s y on x.id < y.id and {JACCARD} >= 0.8), n as (select count(*) as n from s)
  select (select count(*) from c) as candidates, (select count(*) from t) as true_pairs, (select count(*) from c join t using (a, b)) as met, round((select count(*) from c join t using (a, b)) / (select count(*) from t), 6) as completeness,
  round(1 - (select count(*) from c) / (n * (n - 1) / 2), 6) as reduction from n""")
 def _(spark, d):
-    t = texts(spark, d).where(F.size(tokens(F.col("text"))) > 0)
-    found = candidate_pairs(minhash_bands(t, "id", tokens(F.col("text")), BANDS, ROWS), "id")
-    # truth by an exact join: similar word sets share a word among the first fifth of the rarest, so these are the blocks
-    w = t.select("id", F.explode(tokens(F.col("text"))).alias("w"), F.size(tokens(F.col("text"))).alias("n"))
-    rare = w.groupBy("w").agg(F.count("*").alias("df"))
-    from pyspark.sql import Window
-
-    place = F.row_number().over(Window.partitionBy("id").orderBy("df", "w"))
-    first = w.join(rare, "w").withColumn("p", place).where("p <= n - ceil(0.8D * n) + 1").select("id", F.col("w").alias("block"))
-    x, y = first.select(F.col("id").alias("a"), "block"), first.select(F.col("id").alias("b"), "block")
-    truth = precompute_pairs(t, "id", "text", x.join(y, "block").where("a < b").select("a", "b").distinct(), token_jaccard, 0.8)
-    return blocking_quality(found, truth, t.count())
+    t = banded_texts(spark, d)
+    truth = similar_sets(t, "id", "ws", 0.8, "bands").agg(F.count("*").alias("true_pairs"), F.count_if(F.arrays_overlap("x_bands", "y_bands")).alias("met"))
+    total = t.agg((F.count("*") * (F.count("*") - 1) / 2).alias("total"))
+    told = count_candidates(t, "id", BANDS).crossJoin(truth).crossJoin(total)
+    completeness = F.when(F.col("true_pairs") > 0, F.round(F.col("met") / F.col("true_pairs"), 6)).alias("completeness")
+    return told.select("candidates", "true_pairs", "met", completeness, F.round(1 - F.col("candidates") / F.greatest("total", F.lit(1.0)), 6).alias("reduction"))
 
 
 DIMS, VBANDS, VBITS = 64, 12, 6
