@@ -1,6 +1,9 @@
 import itertools
 import random
 
+import duckdb
+import pytest
+
 from hybridclean.closure import entity_closure
 from hybridclean.discover import Config, Counts, Mined, PreferenceModel, discover, discover_groups, evidence, minimal_covers, predicate_space, search
 from hybridclean.operators.relational import as_of_join, range_join
@@ -90,11 +93,25 @@ def test_joins(spark):
 
 
 def test_chase_needs_truth(spark):
-    db, rules, truth = chain(spark)
+    from tests.conftest import SMALL
+
+    db, rules, truth = chain(spark, SMALL)
     got = chase(db, rules[:2], FixState(truth.cells.where("false"), truth.same, truth.orders, truth.rejected))
     assert got.state.cells.count() == 0 and got.state.same.count() == 0
 
 
+@pytest.mark.parametrize("name", ["chase_demo"])
+def test_chain_queries_follow_the_given_table(spark, tmp_path, name):
+    from hybridclean import catalog, library  # noqa: F401
+
+    spark.createDataFrame([(7, "Supplier#7"), (9, "Supplier#9"), (11, "Supplier#11"), (12, "Supplier#12")], "s_suppkey bigint, s_name string").coalesce(1).write.parquet(f"{tmp_path}/supplier.parquet")
+    with duckdb.connect() as con:
+        con.execute(f"create view supplier as select * from '{tmp_path}/supplier.parquet/*.parquet'")
+        wanted = con.execute(catalog.ORACLE[name]).fetchall()
+    assert sorted(map(tuple, catalog.QUERIES[name](spark, str(tmp_path)).collect())) == sorted(wanted)
+    assert {r[1] // 10 if name != "chase_resolve_mi" else r[1] for r in wanted} == {7, 9, 11, 12}
+
+
 def test_evidence_and_full_rules_on_the_whole_table(spark):
     from hybridclean import catalog, library  # noqa: F401
     from tests.conftest import SMALL
