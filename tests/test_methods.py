@@ -100,7 +100,7 @@ def test_chase_needs_truth(spark):
     assert got.state.cells.count() == 0 and got.state.same.count() == 0
 
 
-@pytest.mark.parametrize("name", ["chase_demo", "chase_resolve_td"])
+@pytest.mark.parametrize("name", ["chase_demo", "chase_resolve_td", "chase_resolve_mi"])
 def test_chain_queries_follow_the_given_table(spark, tmp_path, name):
     from hybridclean import catalog, library  # noqa: F401
 
