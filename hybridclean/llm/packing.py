@@ -44,8 +44,8 @@ _LOADED: dict = {}
 
 
 class WordTokenizer:
-    """Ids of a text, word by word: white space always parts tokens in this vocabulary, so each
-    white-space-free stretch has ids of its own, kept once computed, and so have the pieces its pattern cuts it into."""
+    """Ids of a text, word by word: white space always parts tokens in this vocabulary, so each lower-cased
+    white-space-free stretch has ids of its own, kept once computed; the pieces its pattern cuts it into are kept beside it."""
 
     def __init__(self, path: str):
         import regex
@@ -53,24 +53,41 @@ class WordTokenizer:
 
         self.whole = Tokenizer.from_file(path)
         self.whole.encode_special_tokens = True
-        self.model = self.whole.model
+        self.tokenize = self.whole.model.tokenize
         self.pattern = regex.compile(PATTERN)
-        self.pieces, self.words = Kept(self.piece), Kept(self.word)
+        self.bytes_of = [i.to_bytes(4, "little") for i in range(1 + max(self.whole.get_vocab().values()))]
+        self.words = Kept(self.word, 96 << 20)
 
     def piece(self, piece: str) -> bytes:
-        return np.array([t.id for t in self.model.tokenize("".join([BYTE_CHARS[b] for b in piece.encode()]))], "<u4").tobytes()
+        of = self.bytes_of
+        if not (piece.isascii() and piece.isprintable() and " " not in piece):  # other bytes have characters that stand for them
+            piece = "".join([BYTE_CHARS[b] for b in piece.encode()])
+        return b"".join([of[t.id] for t in self.tokenize(piece)])
 
     def word(self, word: str) -> bytes:
-        plain = word if word.isascii() else unicodedata.normalize("NFC", word)
-        if "\u03a3" in plain:  # its lower case depends on its place in Python only
-            return np.array(self.whole.encode(word, add_special_tokens=False).ids, "<u4").tobytes()
-        return b"".join(map(self.pieces.__getitem__, self.pattern.findall(plain.lower())))
+        """The ids of a word in NFC."""
+        if not word.isascii() and "\u03a3" in word:  # its lower case depends on its place in Python only
+            return self.encoded(word)
+        plain = word.lower()
+        if plain.isascii() and plain.isalpha():
+            return self.piece(plain)
+        pieces = self.pattern.findall(plain)
+        if pieces == [word]:
+            return self.piece(word)
+        return b"".join(map(self.words.__getitem__, pieces))
+
+    def encoded(self, text: str) -> bytes:
+        return np.array(self.whole.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
 
     def packed(self, text: str) -> bytes:
         """The ids as little-endian unsigned 32-bit numbers."""
-        if not text.isascii() and "\u0085" in text or any(c in text for c in CONTROLS):
-            return np.array(self.whole.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
-        return b"".join(map(self.words.__getitem__, text.split()))
+        if not text.isascii():
+            if "\u0085" in text:
+                return self.encoded(text)
+            text = unicodedata.normalize("NFC", text)
+        if any(c in text for c in CONTROLS):
+            return self.encoded(text)
+        return b"".join(map(self.words.__getitem__, (text if "\u03a3" in text else text.lower()).split()))
 
     def ids(self, text: str) -> list[int]:
         return np.frombuffer(self.packed(text), "<u4").tolist()
