@@ -162,5 +162,5 @@ def _(spark, d):
 
 @query("her_simulation")
 def _(spark, d):
-    s = fixture(spark, d, "store_v")
-    return her_simulation(s, "name", {"location": "LOCATED_IN"}, fixture(spark, d, "kg_edge"), fixture(spark, d, "kg_vertex").where("vkind = 'supplier'"))
+    s, v = fixture(spark, d, "store_v"), fixture(spark, d, "kg_vertex")
+    return her_simulation(s, "name", {"location": "LOCATED_IN"}, fixture(spark, d, "kg_edge"), v, targets=v.where("vkind = 'supplier'"))
