@@ -148,24 +148,53 @@ def strengths(df: DataFrame, given: list[str], attr: str, smooth: float = 1.0, r
     Candidates of a row are the values seen with one of its given values. Counts come from one aggregate for each given attribute.
     They are those of the whole frame; `rows` are those of its rows that are scored, by default all.
     """
+    now = candidate_scores(df, given, attr, smooth, (df if rows is None else rows).select("tid", *given), given).select("tid", "value", F.exp("score").alias("s"))
+    w = Window.partitionBy("tid")
+    return now.select("tid", "value", F.round(F.col("s") / F.sum("s").over(w), 6).alias("strength"))
+
+
+def candidate_scores(df: DataFrame, given: list[str], attr: str, smooth: float, rows: DataFrame, by: list[str]) -> DataFrame:
+    """(tid, value, score): logarithms of unscaled strengths of the values seen with one of the attributes `by`; one that `rows` lack counts as unseen."""
     known = df.where(F.col(attr).isNotNull())
     base = known.groupBy(F.col(attr).alias("value")).agg(F.count("*").alias("n"))
-    rows = (df if rows is None else rows).select("tid", *given)
     cands, logs = None, {}
-    for a in given:
-        pair = known.where(F.col(a).isNotNull()).groupBy(a, F.col(attr).alias("value")).agg(F.count("*").alias(f"n_{a}"))
-        logs[a] = pair
-        c = rows.join(pair, a).select("tid", "value")
-        cands = c if cands is None else cands.unionByName(c)
+    for a in (a for a in given if a in rows.columns):
+        logs[a] = known.where(F.col(a).isNotNull()).groupBy(a, F.col(attr).alias("value")).agg(F.count("*").alias(f"n_{a}"))
+        if a in by:
+            c = rows.join(logs[a], a).select("tid", "value")
+            cands = c if cands is None else cands.unionByName(c)
     now = cands.distinct().join(base, "value").join(rows, "tid")
     score = F.log(F.col("n") + smooth)
     for a in given:
         kinds = df.agg(F.count_distinct(a).alias(f"k_{a}"))
-        now = now.join(logs[a], [a, "value"], "left").crossJoin(F.broadcast(kinds))
+        now = (now.join(logs[a], [a, "value"], "left") if a in logs else now.withColumn(f"n_{a}", F.lit(0))).crossJoin(F.broadcast(kinds))
         score = score + F.log((F.coalesce(f"n_{a}", F.lit(0)) + smooth) / (F.col("n") + smooth * F.col(f"k_{a}")))
-    now = now.select("tid", "value", F.exp(score).alias("s"))
-    w = Window.partitionBy("tid")
-    return now.select("tid", "value", F.round(F.col("s") / F.sum("s").over(w), 6).alias("strength"))
+    return now.select("tid", "value", score.alias("score"))
+
+
+def strongest(df: DataFrame, given: list[str], attr: str, smooth: float = 1.0, rows: DataFrame | None = None) -> DataFrame:
+    """(tid, value): the strongest of all candidates of each row, of equals the smallest, without a list of all of them.
+
+    Values seen with the first given value, which should tell much, are listed for each row. Others score by the rest of the row alone, so the best
+    of them is found once for each combination of the rest; if it was seen with the first value too, it is listed and scores higher there.
+    """
+    rows = (df if rows is None else rows).select("tid", *given)
+    rest = given[1:]
+    out = candidate_scores(df, given, attr, smooth, rows, given[:1])
+    if rest:
+        # one id for each combination of the rest; its best value goes to all rows that have it
+        kinds = cut_lineage(rows.select(*rest).distinct().withColumn("__k", F.xxhash64(*(x for a in rest for x in (F.col(a).isNull(), F.col(a).cast("string"))))))
+        scored = candidate_scores(df, given, attr, smooth, kinds.withColumnRenamed("__k", "tid"), rest)
+        best = scored.groupBy("tid").agg(F.min(ranked(F.col("score"), F.col("value"))).alias("b"))
+        same = [F.col(f"r.{a}").eqNullSafe(F.col(f"k.{a}")) for a in rest]
+        mine = rows.alias("r").join(F.broadcast(kinds.join(best.withColumnRenamed("tid", "__k"), "__k")).alias("k"), reduce(Column.__and__, same))
+        out = out.unionByName(mine.select("r.tid", F.col("b.value").alias("value"), (-F.col("b.s")).alias("score")))
+    return out.groupBy("tid").agg(F.min(ranked(F.col("score"), F.col("value"))).alias("b")).select("tid", F.col("b.value").alias("value"))
+
+
+def ranked(score: Column, value: Column) -> Column:
+    """A struct that is least for the best score, of equals (but for rounding) for the smallest value."""
+    return F.struct((-F.round(score, 9)).alias("s"), value.alias("value"))
 
 
 def predict(strength: DataFrame, least: float = 0.0) -> DataFrame:

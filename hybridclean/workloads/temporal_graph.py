@@ -6,7 +6,8 @@ from pyspark.sql import functions as F
 
 from ..catalog import query
 from ..fixtures import fixture, with_fixtures
-from ..graph import ends, her_simulation, her_text, learn_paths, predict, strengths
+from ..graph import ends, her_simulation, her_text, learn_paths, predict, strengths, strongest
+from ..session import stored
 from ..temporal import RankModel, close_orders, current_values, order_conflicts, orders_from_time, stale_cells
 
 
@@ -114,13 +115,16 @@ def _(spark, d):
     return predict(region_strengths(spark, d)).join(gaps, "tid").select("tid", "value")
 
 
+def predicted_nets(t):
+    """(tid, value): the net of each row that has none."""
+    return strongest(t, ["com", "tax_pct"], "net", rows=t.where("net is null"))
+
+
 @query("phi_08")
 def _(spark, d):
     """Null nets predicted from discount code and tax; rows, and how many predictions are exact."""
-    t = fixture(spark, d, "trans_v")
-    gaps = t.where("net_m is null").select("tid", "com", "true_net_m")
-    s = strengths(t.select("tid", "com", "tax_pct", F.col("net_m").alias("net")), ["com"], "net", rows=gaps)
-    return predict(s).join(gaps, "tid").agg(F.count("*").alias("filled"), F.count_if(F.expr("value = true_net_m")).alias("exact"))
+    t = stored(fixture(spark, d, "trans_v").select("tid", "com", "tax_pct", F.col("net_m").alias("net"), "true_net_m"))
+    return predicted_nets(t).join(t.where("net is null"), "tid").agg(F.count("*").alias("filled"), F.count_if(F.expr("value = true_net_m")).alias("exact"))
 
 
 @query("phi_11")
