@@ -9,14 +9,18 @@ from __future__ import annotations
 from collections.abc import Callable
 from dataclasses import dataclass, field
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .session import cut_lineage
+from .session import cut_lineage, stored
 
 PRIME = 2147483647
 #: Rows of a block that may be paired freely; larger blocks are split by a second key.
 LARGEST_BLOCK = 1000
+#: Buckets of words whose counts the driver holds to put words in order of frequency, and ids it may broadcast.
+BUCKETS = 1 << 21
 
 
 @dataclass(frozen=True)
@@ -125,24 +129,59 @@ def count_candidates(rows: DataFrame, id: str, bands: int = 8, parts: int = 8) -
     return x.join(y, ["block", "part"]).where(f"a < b and not ({earlier})").agg(F.count("*").alias("candidates"))
 
 
+def rarest_words(held, threshold: float):
+    """For mapInArrow over (id, codes of words): (id, n, p, w), the words of each row of which sets as similar as the threshold share one.
+
+    held: a broadcast array, in how many rows the words of each bucket of codes are. Words are in that order, then in that of their codes; p is
+    the place of a word, n their number. A word alone in its bucket is in one row only and files nothing.
+    """
+
+    def run(batches):
+        counts = held.value
+        for batch in batches:
+            lists = batch.column(1)
+            words, ends = lists.flatten().to_numpy(), np.diff(lists.offsets.to_numpy())
+            row, n = np.repeat(np.arange(len(ends)), ends), np.repeat(ends, ends)
+            df = counts[words & (len(counts) - 1)]
+            order = np.lexsort((words, df, row))
+            p = np.arange(len(words)) - np.repeat(np.cumsum(ends) - ends, ends) + 1
+            kept = (p <= n - np.ceil((threshold - 1e-9) * n) + 1) & (df[order] > 1)
+            yield pa.RecordBatch.from_arrays([batch.column(0).take(pa.array(row[kept])), pa.array(n[kept], pa.int32()), pa.array(p[kept], pa.int32()), pa.array(words[order][kept], pa.int64())], ["id", "n", "p", "w"])
+
+    return run
+
+
+def bucket_counts(coded: DataFrame, buckets: int) -> np.ndarray:
+    """How many words of all rows fall into each bucket of codes, 0 for one."""
+    n = coded.select(F.explode("codes").alias("w")).groupBy(F.col("w").bitwiseAND(buckets - 1).cast("int").alias("k")).agg(F.count("*").cast("int").alias("n")).where("n > 1").toArrow()
+    out = np.zeros(buckets, dtype=np.int32)
+    out[n.column("k").to_numpy()] = n.column("n").to_numpy()
+    return out
+
+
 def similar_sets(rows: DataFrame, id: str, words: str, threshold: float, *keep: str) -> DataFrame:
-    """(a, b, score, x_<keep>, y_<keep>): all pairs a < b of word sets with a Jaccard similarity of the threshold or more.
+    """(a, b, score, x_<keep>, y_<keep>): all pairs a < b of word sets with a Jaccard similarity of the threshold or more; words hold no space.
 
     Such sets share a word among the rarest of each, as many as could be missing in the other and one more; a pair is formed at a
-    shared word only if sizes and what follows that word in both allow the similarity. Words of one row alone file nothing.
+    shared word only if sizes and what follows that word in both allow the similarity. Words are told apart by 64-bit hashes until sets
+    are compared, and ordered by the counts of `BUCKETS` buckets of them: any order gives the same pairs. Only sets of such pairs are sent.
     """
-    w = rows.select(id, F.size(words).alias("n"), F.explode(words).alias("w"))
-    rare = w.groupBy("w").agg(F.count("*").alias("df")).where("df > 1")
-    place = F.row_number().over(Window.partitionBy(id).orderBy("df", "w"))
-    ranked = w.join(rare, "w", "left").withColumn("df", F.coalesce("df", F.lit(1).cast("bigint"))).withColumn("p", place)
+    coded = rows.select(F.col(id).alias("id"), F.transform(words, lambda w: F.xxhash64(w)).alias("codes"))
+    held = rows.sparkSession.sparkContext.broadcast(bucket_counts(coded, BUCKETS))
+    kind = rows.schema[id].dataType.simpleString()
+    first = coded.mapInArrow(rarest_words(held, threshold), f"id {kind}, n int, p int, w bigint")
     t = f"{threshold - 1e-9!r}D"
-    first = ranked.where(f"p <= n - ceil({t} * n) + 1 and df > 1").select(id, "w", "n", "p")
-    x, y = (first.select(F.col(id).alias(end), "w", F.col("n").alias(f"n_{end}"), F.col("p").alias(f"p_{end}")) for end in ("a", "b"))
+    x, y = (first.select(F.col("id").alias(end), "w", F.col("n").alias(f"n_{end}"), F.col("p").alias(f"p_{end}")) for end in ("a", "b"))
     fits = f"least(n_a, n_b) >= {t} * greatest(n_a, n_b) and (1 + {t}) * (1 + least(n_a - p_a, n_b - p_b)) >= {t} * (n_a + n_b)"
-    pairs = x.join(y, "w").where(f"a < b and {fits}").select("a", "b").distinct()
-    ends = [rows.select(F.col(id).alias(end), F.col(words).alias(f"__{end}"), *(F.col(k).alias(f"{name}_{k}") for k in keep)) for end, name in (("a", "x"), ("b", "y"))]
-    score = F.size(F.array_intersect("__a", "__b")) / F.size(F.array_union("__a", "__b"))
-    return pairs.join(ends[0], "a").join(ends[1], "b").select("a", "b", score.alias("score"), *(f"{name}_{k}" for name in "xy" for k in keep)).where(F.col("score") >= threshold)
+    pairs = stored(x.join(y, "w").where(f"a < b and {fits}").select("a", "b").distinct())
+    met = pairs.select(F.col("a").alias(id)).unionByName(pairs.select(F.col("b").alias(id))).distinct()
+    sets = rows.join(F.broadcast(met) if met.count() <= BUCKETS else met, id, "left_semi").select(id, F.concat_ws(" ", words).alias("__w"), *keep)
+    ends = [sets.select(F.col(id).alias(end), F.col("__w").alias(f"__{end}"), *(F.col(k).alias(f"{name}_{k}") for k in keep)) for end, name in (("a", "x"), ("b", "y"))]
+    both = pairs.join(ends[0], "a").join(ends[1], "b")
+    kept = [f"{name}_{k}" for name in "xy" for k in keep]
+    split = both.select("a", "b", *kept, F.explode(F.array(F.struct(F.split("__a", " ").alias("a"), F.split("__b", " ").alias("b")))).alias("__s"))
+    common = split.select("a", "b", *kept, (F.size("__s.a") + F.size("__s.b")).alias("__n"), F.explode(F.array(F.size(F.array_intersect("__s.a", "__s.b")))).alias("__c"))
+    return common.select("a", "b", (F.col("__c") / (F.col("__n") - F.col("__c"))).alias("score"), *kept).where(F.col("score") >= threshold)
 
 
 def plane_sign(i: int, j: int) -> int:

@@ -1,3 +1,6 @@
+import random
+from itertools import combinations
+
 from hybridclean import models
 from pyspark.sql import functions as F
 
@@ -20,3 +23,18 @@ def test_similar_sets_of_large_blocks(spark):
     assert found.where("a < 2000").count() == 1100 * 1099 // 2
     assert [(r.a, r.b, round(r.score, 6)) for r in found.where("b >= 2000").collect()] == [(2000, 2001, 0.833333)]
     assert found.where(F.arrays_overlap("x_bands", "y_bands")).count() >= 1100 * 1099 // 2
+
+
+def test_similar_sets_against_brute_force(spark, monkeypatch):
+    """The order of words comes from counts of a few buckets; words are not ranked by a shuffle of them all, and only sets of pairs are sent."""
+    rng = random.Random(2)
+    sets = [rng.sample([f"w{i}" for i in range(30)] + ["ä", "-"], rng.randrange(1, 20)) for _ in range(80)]
+    sets += [[w for w in s if rng.random() < 0.9] + [f"only{i}"] * (i % 2) for i, s in enumerate(sets)]
+    df = spark.createDataFrame(list(enumerate(sets)), "id bigint, ws array<string>")
+    want = {(a, b): round(len(x & y) / len(x | y), 9) for (a, x), (b, y) in combinations([(i, set(s)) for i, s in enumerate(sets) if s], 2) if len(x & y) / len(x | y) >= 0.8}
+    for buckets in (1 << 4, 1 << 21):
+        monkeypatch.setattr(models, "BUCKETS", buckets)
+        found = models.similar_sets(df, "id", "ws", 0.8)
+        assert {(r.a, r.b): round(r.score, 9) for r in found.collect()} == want and len(want) > 10
+    plan = found._jdf.queryExecution().optimizedPlan().toString()
+    assert "Window" not in plan and "LeftSemi" in plan
