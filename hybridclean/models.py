@@ -121,10 +121,16 @@ def banded(df: DataFrame, id: str, words: str, bands: int = 8, rows: int = 2) ->
 
 
 def count_candidates(rows: DataFrame, id: str, bands: int = 8, parts: int = 8) -> DataFrame:
-    """(candidates): pairs of rows that share a band, counted at the first band they share, so no pair is stored; blocks of any size are dealt in parts."""
-    filed = rows.select(id, "bands", F.posexplode("bands").alias("k", "block"))
-    x = filed.select(F.col(id).alias("a"), F.col("bands").alias("x"), "k", "block", F.pmod(F.xxhash64(id), F.lit(parts)).alias("part"))
-    y = filed.select(F.col(id).alias("b"), F.col("bands").alias("y"), "block", F.explode(F.array(*(F.lit(i).cast("bigint") for i in range(parts)))).alias("part"))
+    """(candidates): pairs of rows that share a band, counted at the first band they share, so no pair is stored.
+
+    Bands are told apart by 64-bit hashes, and a row is filed under each with those before it; blocks over `LARGEST_BLOCK` rows are dealt in parts.
+    """
+    coded = rows.select(id, F.explode(F.array(F.array(*(F.xxhash64(F.get("bands", F.lit(i))) for i in range(bands))))).alias("codes"))
+    filed = coded.select(id, F.posexplode("codes").alias("k", "block"), "codes").select(F.col(id).alias("a"), "k", "block", F.slice("codes", 1, F.col("k")).alias("x"))
+    large = filed.groupBy("block").agg(F.count("*").alias("n")).where(F.col("n") > LARGEST_BLOCK).select("block", F.lit(True).alias("large"))
+    filed = filed.join(large, "block", "left")
+    x = filed.withColumn("part", F.when(F.col("large"), F.pmod(F.xxhash64("a"), F.lit(parts))).otherwise(F.lit(0).cast("bigint"))).drop("large")
+    y = filed.withColumn("part", F.explode(F.when(F.col("large"), F.array(*(F.lit(i).cast("bigint") for i in range(parts)))).otherwise(F.array(F.lit(0).cast("bigint"))))).select(F.col("a").alias("b"), "block", F.col("x").alias("y"), "part")
     earlier = " or ".join(f"(k > {i} and get(x, {i}) = get(y, {i}))" for i in range(bands - 1)) or "false"
     return x.join(y, ["block", "part"]).where(f"a < b and not ({earlier})").agg(F.count("*").alias("candidates"))
 

@@ -1,4 +1,5 @@
 import random
+import re
 from itertools import combinations
 
 from hybridclean import models
@@ -25,6 +26,12 @@ def test_similar_sets_of_large_blocks(spark):
     assert found.where(F.arrays_overlap("x_bands", "y_bands")).count() >= 1100 * 1099 // 2
 
 
+def test_candidates_file_no_whole_bands(spark):
+    """Rows went to their blocks with all bands as text."""
+    plan = models.count_candidates(rows(spark), "id")._jdf.queryExecution().optimizedPlan().toString()
+    assert "AS x#" in plan and not re.search(r"bands#\d+ AS [xy]#", plan)
+
+
 def test_similar_sets_against_brute_force(spark, monkeypatch):
     """The order of words comes from counts of a few buckets; words are not ranked by a shuffle of them all, and only sets of pairs are sent."""
     rng = random.Random(2)
