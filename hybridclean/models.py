@@ -8,6 +8,7 @@ from __future__ import annotations
 
 from collections.abc import Callable
 from dataclasses import dataclass, field
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
@@ -21,6 +22,8 @@ PRIME = 2147483647
 LARGEST_BLOCK = 1000
 #: Buckets of words whose counts the driver holds to put words in order of frequency, and ids it may broadcast.
 BUCKETS = 1 << 21
+#: Bytes of sets that may always go with pairs at once.
+CARRIED = 1 << 26
 
 
 @dataclass(frozen=True)
@@ -170,7 +173,8 @@ def similar_sets(rows: DataFrame, id: str, words: str, threshold: float, *keep:
 
     Such sets share a word among the rarest of each, as many as could be missing in the other and one more; a pair is formed at a
     shared word only if sizes and what follows that word in both allow the similarity. Words are told apart by 64-bit hashes until sets
-    are compared, and ordered by the counts of `BUCKETS` buckets of them: any order gives the same pairs. Only sets of such pairs are sent.
+    are compared, and ordered by the counts of `BUCKETS` buckets of them: any order gives the same pairs. Pairs are verified
+    in as many passes as keep the sets that go with them, at most, at twice the sets there are or `CARRIED`, so shuffles can go in between.
     """
     coded = rows.select(F.col(id).alias("id"), F.transform(words, lambda w: F.xxhash64(w)).alias("codes"))
     held = rows.sparkSession.sparkContext.broadcast(bucket_counts(coded, BUCKETS))
@@ -181,9 +185,22 @@ def similar_sets(rows: DataFrame, id: str, words: str, threshold: float, *keep:
     fits = f"least(n_a, n_b) >= {t} * greatest(n_a, n_b) and (1 + {t}) * (1 + least(n_a - p_a, n_b - p_b)) >= {t} * (n_a + n_b)"
     pairs = stored(x.join(y, "w").where(f"a < b and {fits}").select("a", "b").distinct())
     met = pairs.select(F.col("a").alias(id)).unionByName(pairs.select(F.col("b").alias(id))).distinct()
-    sets = rows.join(F.broadcast(met) if met.count() <= BUCKETS else met, id, "left_semi").select(id, F.concat_ws(" ", words).alias("__w"), *keep)
-    ends = [sets.select(F.col(id).alias(end), F.col("__w").alias(f"__{end}"), *(F.col(k).alias(f"{name}_{k}") for k in keep)) for end, name in (("a", "x"), ("b", "y"))]
-    both = pairs.join(ends[0], "a").join(ends[1], "b")
+    few = met.count() <= BUCKETS
+    sizes = rows.join(F.broadcast(met) if few else met, id, "left_semi").agg(F.sum(F.octet_length(F.concat_ws(" ", words))), F.count("*")).first()
+    passes = -(-pairs.count() * (sizes[0] or 0) // (max(1, sizes[1]) * max(2 * (sizes[0] or 0), CARRIED)))
+    if passes < 2:
+        return verified(rows, id, words, pairs, threshold, keep, few)
+    parts = [stored(verified(rows, id, words, pairs.where(F.pmod(F.xxhash64("b"), F.lit(passes)) == i), threshold, keep, few)) for i in range(passes)]
+    return reduce(DataFrame.unionByName, parts)
+
+
+def verified(rows: DataFrame, id: str, words: str, pairs: DataFrame, threshold: float, keep: tuple[str, ...], few: bool) -> DataFrame:
+    """(a, b, score, x_<keep>, y_<keep>) of the pairs that reach the threshold; only their sets are sent, as text; few: their ids may be broadcast."""
+    both = pairs
+    for end, name in (("a", "x"), ("b", "y")):
+        asked = pairs.select(F.col(end).alias(id)).distinct()
+        sets = rows.join(F.broadcast(asked) if few else asked, id, "left_semi")
+        both = both.join(sets.select(F.col(id).alias(end), F.concat_ws(" ", words).alias(f"__{end}"), *(F.col(k).alias(f"{name}_{k}") for k in keep)), end)
     kept = [f"{name}_{k}" for name in "xy" for k in keep]
     split = both.select("a", "b", *kept, F.explode(F.array(F.struct(F.split("__a", " ").alias("a"), F.split("__b", " ").alias("b")))).alias("__s"))
     common = split.select("a", "b", *kept, (F.size("__s.a") + F.size("__s.b")).alias("__n"), F.explode(F.array(F.size(F.array_intersect("__s.a", "__s.b")))).alias("__c"))

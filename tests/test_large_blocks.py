@@ -43,5 +43,11 @@ def test_similar_sets_against_brute_force(spark, monkeypatch):
         monkeypatch.setattr(models, "BUCKETS", buckets)
         found = models.similar_sets(df, "id", "ws", 0.8)
         assert {(r.a, r.b): round(r.score, 9) for r in found.collect()} == want and len(want) > 10
+    monkeypatch.setattr(models, "CARRIED", 1)
+    monkeypatch.setattr(models, "verified", lambda *a, f=models.verified: passes.append(a) or f(*a))
+    more, passes = df.where("id % 2 = 0 or id < 80"), []
+    many = more.unionByName(more.withColumn("id", F.col("id") + 1000)).unionByName(more.withColumn("id", F.col("id") + 2000)).unionByName(more.withColumn("id", F.col("id") + 3000)).unionByName(more.withColumn("id", F.col("id") + 4000))
+    again = models.similar_sets(many, "id", "ws", 0.8)
+    assert len(passes) > 1 and {(r.a, r.b): round(r.score, 9) for r in again.where("b < 1000").collect()} == {k: v for k, v in want.items() if all(i < 80 or i % 2 == 0 for i in k)}
     plan = found._jdf.queryExecution().optimizedPlan().toString()
     assert "Window" not in plan and "LeftSemi" in plan
